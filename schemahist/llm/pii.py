@@ -1,0 +1,156 @@
+"""Personal data replaced by keyed, type-consistent surrogates, in DataFrame functions only.
+
+One pattern finds all kinds of entity. Each entity's surrogate is a function of a secret key, its kind and its own
+text, so equal entities get equal surrogates everywhere (coreference), and it keeps the format: digits become digits,
+letters letters of the same case, separators and prefixes stay, card numbers keep a valid check digit, addresses stay
+in range, names keep gender and script. A table of the distinct entities of the whole corpus is checked: where two
+entities would share a surrogate, or a surrogate is itself an entity of the corpus, the later one is salted again,
+until all differ. Only entities salted again travel to the documents; all others are replaced in place.
+
+Defined cases: null texts stay null with no entities; empty and clean texts are unchanged; repeated rows get equal
+results; an empty table stays empty.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from schemahist.llm import textkit as tk
+
+# fixed values: given names by script and gender, family names by script
+FEMALE = {"latin": ["Mary", "Anna", "Laura", "Julia", "Sarah", "Emma", "Claire", "Ingrid", "Carmen", "Lucia", "Sophie", "Elena"], "cyrillic": ["Анна", "Мария", "Елена", "Ольга", "Ирина", "Наталья"]}
+MALE = {"latin": ["John", "Peter", "Thomas", "Michael", "David", "Paul", "Pierre", "Hans", "Carlos", "Diego", "Robert", "Martin"], "cyrillic": ["Иван", "Пётр", "Сергей", "Алексей", "Дмитрий", "Николай"]}
+FAMILY = {"latin": ["Miller", "Garcia", "Schmidt", "Dubois", "Moreau", "Lopez", "Weber", "Fischer", "Martinez", "Walker", "Turner", "Bennett", "Keller", "Lambert", "Navarro", "Hughes"], "cyrillic": ["Иванов", "Петров", "Смирнов", "Соколов", "Попов", "Лебедев", "Козлов", "Новиков"]}
+
+_NAMES = "|".join(x for group in (FEMALE, MALE) for names in group.values() for x in names)
+#: kind -> pattern; the first kind that an entity matches in full is its kind
+KINDS = {
+    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8}",
+    "phone": r"(?<![\d+])\+\d{1,3}[ .-]?\(?\d{2,4}\)?[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\d)",
+    "card": r"(?<!\d)\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{4}(?!\d)",
+    "ip": r"(?<![\d.])\d{1,3}\.\d{1,3}\.\d{1,3}\.\d{1,3}(?!\.?\d)",
+    "key": r"(?<![A-Za-z0-9])AKIA[0-9A-Z]{16}(?![A-Za-z0-9])",
+    "secret": r"(?<=token = \"|token=\"|token=|password=|password = )[A-Za-z0-9]{12,128}",
+    "name": rf"(?<!\p{{L}})(?:{_NAMES}) \p{{Lu}}\p{{Ll}}{{2,20}}(?!\p{{L}})",
+}
+#: any of the characters without which no entity but a name exists
+PATTERN = "|".join(KINDS.values())
+_FORMS = {"email": "@", "phone": r"^\+", "ip": r"^\d{1,3}\.\d", "card": r"^[\d -]+$", "key": "^AKIA", "name": " "}
+LOWER, UPPER, DIGITS = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
+MAX_ROUNDS = 12
+
+
+def kind_of(entity: Column) -> Column:
+    out = F.lit("secret")
+    for kind, form in reversed(_FORMS.items()):
+        out = F.when(entity.rlike(form), kind).otherwise(out)
+    return out
+
+
+def _byte(digest: Column, i: Column) -> Column:
+    """Number from 0 to 65535 at a place of the hex digest (64 places, 16 bits each, overlapping)."""
+    return F.conv(F.substring(digest, F.pmod(i * 2, F.lit(124)).cast("int") + 1, F.lit(4)), 16, 10).cast("int")
+
+
+def _reformatted(entity: Column, digest: Column, kept: int | Column, letters: str = LOWER) -> Column:
+    """Each digit and letter after the kept first characters replaced by one of its own kind."""
+    chars = F.split(entity, "")
+
+    def one(c: Column, i: Column) -> Column:
+        v = _byte(digest, i)
+        pick = lambda s: F.substring(F.lit(s), F.pmod(v, F.lit(len(s))) + 1, F.lit(1))
+        return F.when(i < kept, c).when(c.rlike("[0-9]"), pick(DIGITS)).when(c.rlike("[a-z]"), pick(letters)).when(c.rlike("[A-Z]"), pick(letters.upper())).otherwise(c)
+
+    return F.array_join(F.transform(chars, one), "")
+
+
+def _checked_card(number: Column) -> Column:
+    """The last digit replaced by the one that makes the weighted digit sum a multiple of ten."""
+    digits = F.split(F.regexp_replace(F.regexp_replace(number, "[^0-9]", ""), "[0-9]$", ""), "")
+    weigh = lambda d, i: F.when(i % 2 == 0, F.floor(d.cast("int") * 2 / 10) + (d.cast("int") * 2) % 10).otherwise(d.cast("int")).cast("int")
+    total = F.aggregate(F.transform(digits, weigh), F.lit(0), lambda a, x: a + x)
+    return F.concat(F.regexp_replace(number, "[0-9]$", ""), F.pmod(-total, F.lit(10)).cast("string"))
+
+
+def _name(entity: Column, digest: Column, attempt: Column) -> Column:
+    given = F.split(entity, " ")[0]
+    out = F.lit(None).cast("string")
+    for gender in (FEMALE, MALE):
+        for script, names in gender.items():
+            pick = lambda xs, at: F.array(*map(F.lit, xs))[F.pmod(_byte(digest, F.lit(at)), F.lit(len(xs)))]
+            second = F.when(attempt > 0, F.concat(F.lit("-"), pick(FAMILY[script], 11), F.when(attempt > 1, F.concat(F.lit("-"), pick(FAMILY[script], 17))).otherwise(""))).otherwise("")
+            out = F.when(given.isin(names), F.concat(pick(names, 3), F.lit(" "), pick(FAMILY[script], 7), second)).otherwise(out)
+    return out
+
+
+def surrogate(entity: Column, key: str, attempt: Column) -> Column:
+    kind = kind_of(entity)
+    digest = F.sha2(F.concat_ws("\x1f", F.lit(key), kind, attempt.cast("string"), entity), 512)
+    octets = F.array_join(F.transform(F.split(entity, r"\."), lambda _, i: (F.pmod(_byte(digest, i * 3), F.lit(254)) + 1).cast("string")), ".")
+    tail = F.length(F.regexp_extract(entity, r"\.[A-Za-z0-9-]+$", 0))
+    email = F.concat(_reformatted(F.substring(entity, F.lit(1), F.length(entity) - tail), digest, 0), F.right(entity, tail))
+    code = F.length(F.regexp_extract(entity, r"^\+\d{1,3}(?=[ .(-])|^\+\d", 0))
+    return (
+        F.when(kind == "email", email)
+        .when(kind == "phone", _reformatted(entity, digest, code))
+        .when(kind == "ip", octets)
+        .when(kind == "card", _checked_card(_reformatted(entity, digest, 1)))
+        .when(kind == "key", _reformatted(entity, digest, 4))
+        .when(kind == "name", _name(entity, digest, attempt))
+        .otherwise(F.when(entity.rlike("^[0-9a-f]+$"), _reformatted(entity, digest, 0, "abcdef")).otherwise(_reformatted(entity, digest, 0)))
+    )
+
+
+def found_in(text: Column) -> Column:
+    """All entities of a text in order; the cheap test first spares most texts nothing but keeps null out."""
+    return F.coalesce(F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0)), F.array().cast("array<string>"))
+
+
+def entity_table(docs: DataFrame) -> DataFrame:
+    """Distinct entities of the corpus; each document's repeats are dropped before they are dealt out."""
+    return docs.select(F.explode(F.array_distinct(found_in(F.col("text")))).alias("entity")).distinct()
+
+
+def resalted(entities: DataFrame, key: str) -> DataFrame:
+    """entity, attempt of those whose first surrogate would not be distinct; all surrogates differ afterwards.
+
+    Each round looks at all entities, keeps the first of each group of equal surrogates that was settled longest,
+    and salts the rest again.
+    """
+    now = tk.staged(entities.withColumn("attempt", F.lit(0)))
+    for _ in range(MAX_ROUNDS):
+        named = now.withColumn("given", surrogate(F.col("entity"), key, F.col("attempt")))
+        shared = named.groupBy("given").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("attempt", "entity")).alias("first"))
+        taken = shared.join(entities.select(F.col("entity").alias("given"), F.lit(True).alias("real")), "given", "left")
+        bad = taken.filter("n > 1 or real")
+        if bad.isEmpty():
+            break
+        again = named.join(bad.select("given", "real", F.col("first.entity").alias("keeper")), "given", "left")
+        moves = F.col("keeper").isNotNull() & (F.coalesce("real", F.lit(False)) | (F.col("entity") != F.col("keeper")))
+        now = tk.staged(again.select("entity", F.when(moves, F.col("attempt") + 1).otherwise(F.col("attempt")).alias("attempt")))
+    else:
+        raise ValueError("surrogates still collide: the space of a kind is too small for this corpus")
+    return now.filter("attempt > 0")
+
+
+def replaced(text: Column, attempts: Column | None, key: str) -> Column:
+    """The text with every entity replaced; attempts: map from entity to attempt, of those salted again."""
+    entities = found_in(text)
+    between = F.split(text, PATTERN, -1)
+    salt = lambda e: F.coalesce(attempts[e], F.lit(0)) if attempts is not None else F.lit(0)
+    given = F.transform(entities, lambda e: surrogate(e, key, salt(e)))
+    return F.when(F.size(entities) == 0, text).otherwise(F.array_join(F.zip_with(between, given, lambda b, g: F.concat(b, F.coalesce(g, F.lit("")))), ""))
+
+
+def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1") -> DataFrame:
+    """doc_id, text with surrogates, n_entities long, changed boolean, of every row."""
+    docs = tk.sequential_columns(docs, {"doc_id": "long", "text": "string"})
+    again = resalted(entity_table(docs), key)
+    attempts = None
+    if not again.isEmpty():
+        here = docs.select("doc_id", F.explode(F.array_distinct(found_in(F.col("text")))).alias("entity")).join(again, "entity")
+        by_doc = here.groupBy("doc_id").agg(F.map_from_entries(F.collect_set(F.struct("entity", "attempt"))).alias("attempts"))
+        docs, attempts = docs.join(by_doc, "doc_id", "left"), F.col("attempts")
+    n = F.size(found_in(F.col("text"))).cast("long")
+    return docs.select("doc_id", replaced(F.col("text"), attempts, key).alias("text"), n.alias("n_entities"), (n > 0).alias("changed"))
