@@ -161,3 +161,35 @@ def total_bytes(df: DataFrame, column: str = "text") -> int:
     from pyspark.sql import functions as F
 
     return int(df.agg(F.coalesce(F.sum(F.octet_length(column)), F.lit(0))).first()[0])
+
+
+def grouped(batches: Iterator[pa.RecordBatch], keys: int, limit: int | None = None) -> Iterator[tuple[pa.Table, np.ndarray]]:
+    """Whole groups of batches that are sorted by their first columns, as tables with the groups' starts.
+
+    With a limit, a group of more rows comes in pieces, so memory does not follow the largest group.
+    """
+    held: list[pa.RecordBatch] = []
+
+    def starts(t: pa.Table) -> np.ndarray:
+        change = np.zeros(t.num_rows, bool)
+        change[0] = True
+        for k in range(keys):
+            c = t.column(k).combine_chunks().to_numpy(zero_copy_only=False)
+            change[1:] |= c[1:] != c[:-1]
+        return np.flatnonzero(change)
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        t = pa.Table.from_batches(held)
+        at = starts(t)
+        if len(at) > 1:
+            yield t.slice(0, int(at[-1])), at[:-1]
+            held = t.slice(int(at[-1])).to_batches()
+        elif limit and t.num_rows >= limit:
+            yield t, at
+            held = []
+    if held:
+        t = pa.Table.from_batches(held)
+        yield t, starts(t)
