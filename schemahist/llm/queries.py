@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from schemahist.llm import chat, decontam, embeddings, packing, pii, setjoin, toxicity
+from schemahist.llm import chat, decontam, embeddings, packing, pii, recompress, setjoin, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,6 +18,7 @@ def _over(operator: Callable[..., DataFrame], *tables: str) -> Callable[[SparkSe
 
 
 QUERIES = {
+    "op3_substring_dedup": _over(recompress.digest, "documents"),
     "op1_ngram_jaccard_join": _over(setjoin.join, "documents"),
     "op2_benchmark_decontamination": _over(decontam.digest, "documents", "benchmark"),
     "op5_embedding_near_dedup": _over(embeddings.near_duplicates, "embeddings"),
@@ -28,6 +29,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op3_substring_dedup": recompress.ORACLE,
     "op1_ngram_jaccard_join": setjoin.ORACLE,
     "op7_chat_formatting": chat.ORACLE,
 }
