@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from schemahist.llm import chat, decontam, embeddings, packing, pii, recompress, setjoin, suffixes, toxicity
+from schemahist.llm import chat, decontam, embeddings, katz, packing, pii, recompress, setjoin, suffixes, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,6 +18,7 @@ def _over(operator: Callable[..., DataFrame], *tables: str) -> Callable[[SparkSe
 
 
 QUERIES = {
+    "op6_katz_language_model": _over(katz.score, "documents"),
     "op4_suffix_array_dedup": _over(suffixes.digest, "documents"),
     "op3_substring_dedup": _over(recompress.digest, "documents"),
     "op1_ngram_jaccard_join": _over(setjoin.join, "documents"),
