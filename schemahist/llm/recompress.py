@@ -28,6 +28,8 @@ from schemahist.llm import textkit as tk
 
 WIDTH, ROUNDS, LEFT, RIGHT = 50, 3, 8, 12
 FAR = 1 << 40
+#: Bytes of text in which spans are settled before they are dealt out.
+SLICE = 2 << 20
 ROWS = "name long, span long, doc long, s long, n long, done boolean"
 
 
@@ -93,7 +95,7 @@ def anchored(words: tk.Words, width: int):
 
 def _named(width: int):
     def run(batches):
-        for part in tk.slices(batches):
+        for part in tk.slices(batches, limit=SLICE):
             buf, off = tk.flat(part.column(1))
             words = tk.Words(buf, off, tk.PLAIN_WORD)
             if not len(words):
