@@ -24,25 +24,27 @@ MALE = {"latin": ["John", "Peter", "Thomas", "Michael", "David", "Paul", "Pierre
 FAMILY = {"latin": ["Miller", "Garcia", "Schmidt", "Dubois", "Moreau", "Lopez", "Weber", "Fischer", "Martinez", "Walker", "Turner", "Bennett", "Keller", "Lambert", "Navarro", "Hughes"], "cyrillic": ["Иванов", "Петров", "Смирнов", "Соколов", "Попов", "Лебедев", "Козлов", "Новиков"]}
 
 _NAMES = "|".join(x for group in (FEMALE, MALE) for names in group.values() for x in names)
-#: kind -> pattern; the first kind that an entity matches in full is its kind
+_INITIALS = "".join(sorted({x[0] for x in _NAMES.split("|")}))
+#: kind -> pattern; each starts with a test of one character that fails at once in most places
 KINDS = {
-    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8}",
-    "phone": r"(?<![\d+])\+\d{1,3}[ .-]?\(?\d{2,4}\)?[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\d)",
-    "card": r"(?<!\d)\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{4}(?!\d)",
-    "ip": r"(?<![\d.])\d{1,3}\.\d{1,3}\.\d{1,3}\.\d{1,3}(?!\.?\d)",
-    "key": r"(?<![A-Za-z0-9])AKIA[0-9A-Z]{16}(?![A-Za-z0-9])",
-    "secret": r"(?<=token = \"|token=\"|token=|password=|password = )[A-Za-z0-9]{12,128}",
-    "name": rf"(?<!\p{{L}})(?:{_NAMES}) \p{{Lu}}\p{{Ll}}{{2,20}}(?!\p{{L}})",
+    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}+@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8}",
+    "phone": r"\+(?<![\d+]\+)\d{1,3}[ .-]?\(?\d{2,4}\)?[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\d)",
+    "card": r"(?=\d)(?<!\d)\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{4}(?!\d)",
+    "ip": r"(?=\d)(?<![\d.])\d{1,3}\.\d{1,3}\.\d{1,3}\.\d{1,3}(?!\.?\d)",
+    "key": r"A(?<![A-Za-z0-9]A)KIA[0-9A-Z]{16}(?![A-Za-z0-9])",
+    "secret": r"(?:token|password) ?= ?\"?[A-Za-z0-9]{12,128}",
+    "name": rf"(?=[{_INITIALS}])(?<!\p{{L}})(?:{_NAMES}) \p{{Lu}}\p{{Ll}}{{2,20}}(?!\p{{L}})",
 }
-#: any of the characters without which no entity but a name exists
+#: in a text without the sign no address can be
+WITHOUT_SIGN = "|".join(v for k, v in KINDS.items() if k != "email")
 PATTERN = "|".join(KINDS.values())
-_FORMS = {"email": "@", "phone": r"^\+", "ip": r"^\d{1,3}\.\d", "card": r"^[\d -]+$", "key": "^AKIA", "name": " "}
+_FORMS = {"secret": "^(?:token|password) ?=", "email": "@", "phone": r"^\+", "ip": r"^\d{1,3}\.\d", "card": r"^[\d -]+$", "key": "^AKIA", "name": " "}
 LOWER, UPPER, DIGITS = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
 MAX_ROUNDS = 12
 
 
 def kind_of(entity: Column) -> Column:
-    out = F.lit("secret")
+    out = F.lit(None).cast("string")
     for kind, form in reversed(_FORMS.items()):
         out = F.when(entity.rlike(form), kind).otherwise(out)
     return out
@@ -86,10 +88,12 @@ def _name(entity: Column, digest: Column, attempt: Column) -> Column:
 
 def surrogate(entity: Column, key: str, attempt: Column) -> Column:
     kind = kind_of(entity)
-    digest = F.sha2(F.concat_ws("\x1f", F.lit(key), kind, attempt.cast("string"), entity), 512)
+    # a secret's prefix is not part of what it is
+    digest = F.sha2(F.concat_ws("\x1f", F.lit(key), kind, attempt.cast("string"), F.regexp_replace(entity, r"^\w+ ?= ?\"?", "")), 512)
     octets = F.array_join(F.transform(F.split(entity, r"\."), lambda _, i: (F.pmod(_byte(digest, i * 3), F.lit(254)) + 1).cast("string")), ".")
     tail = F.length(F.regexp_extract(entity, r"\.[A-Za-z0-9-]+$", 0))
     email = F.concat(_reformatted(F.substring(entity, F.lit(1), F.length(entity) - tail), digest, 0), F.right(entity, tail))
+    lead = F.length(F.regexp_extract(entity, r"^\w+ ?= ?\"?", 0))
     code = F.length(F.regexp_extract(entity, r"^\+\d{1,3}(?=[ .(-])|^\+\d", 0))
     return (
         F.when(kind == "email", email)
@@ -98,13 +102,14 @@ def surrogate(entity: Column, key: str, attempt: Column) -> Column:
         .when(kind == "card", _checked_card(_reformatted(entity, digest, 1)))
         .when(kind == "key", _reformatted(entity, digest, 4))
         .when(kind == "name", _name(entity, digest, attempt))
-        .otherwise(F.when(entity.rlike("^[0-9a-f]+$"), _reformatted(entity, digest, 0, "abcdef")).otherwise(_reformatted(entity, digest, 0)))
+        .otherwise(F.when(entity.rlike("= ?\"?[0-9a-f]+$"), _reformatted(entity, digest, lead, "abcdef")).otherwise(_reformatted(entity, digest, lead)))
     )
 
 
 def found_in(text: Column) -> Column:
-    """All entities of a text in order; the cheap test first spares most texts nothing but keeps null out."""
-    return F.coalesce(F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0)), F.array().cast("array<string>"))
+    """All entities of a text in order."""
+    every, most = (F.regexp_extract_all(text, F.lit(p), F.lit(0)) for p in (PATTERN, WITHOUT_SIGN))
+    return F.coalesce(F.when(F.contains(text, F.lit("@")), every).otherwise(most), F.array().cast("array<string>"))
 
 
 def entity_table(docs: DataFrame) -> DataFrame:
@@ -122,7 +127,7 @@ def resalted(entities: DataFrame, key: str) -> DataFrame:
     for _ in range(MAX_ROUNDS):
         named = now.withColumn("given", surrogate(F.col("entity"), key, F.col("attempt")))
         shared = named.groupBy("given").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("attempt", "entity")).alias("first"))
-        taken = shared.join(entities.select(F.col("entity").alias("given"), F.lit(True).alias("real")), "given", "left")
+        taken = shared.join(now.select(F.col("entity").alias("given"), F.lit(True).alias("real")), "given", "left")
         bad = taken.filter("n > 1 or real")
         if bad.isEmpty():
             break
@@ -134,9 +139,8 @@ def resalted(entities: DataFrame, key: str) -> DataFrame:
     return now.filter("attempt > 0")
 
 
-def replaced(text: Column, attempts: Column | None, key: str) -> Column:
-    """The text with every entity replaced; attempts: map from entity to attempt, of those salted again."""
-    entities = found_in(text)
+def replaced(text: Column, entities: Column, attempts: Column | None, key: str) -> Column:
+    """The text with its entities replaced; attempts: map from entity to attempt, of those salted again."""
     between = F.split(text, PATTERN, -1)
     salt = lambda e: F.coalesce(attempts[e], F.lit(0)) if attempts is not None else F.lit(0)
     given = F.transform(entities, lambda e: surrogate(e, key, salt(e)))
@@ -152,5 +156,6 @@ def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1") -> DataFrame:
         here = docs.select("doc_id", F.explode(F.array_distinct(found_in(F.col("text")))).alias("entity")).join(again, "entity")
         by_doc = here.groupBy("doc_id").agg(F.map_from_entries(F.collect_set(F.struct("entity", "attempt"))).alias("attempts"))
         docs, attempts = docs.join(by_doc, "doc_id", "left"), F.col("attempts")
-    n = F.size(found_in(F.col("text"))).cast("long")
-    return docs.select("doc_id", replaced(F.col("text"), attempts, key).alias("text"), n.alias("n_entities"), (n > 0).alias("changed"))
+    told = docs.withColumn("entities", found_in(F.col("text")))  # a column of its own: the texts are searched once
+    n = F.size("entities").cast("long")
+    return told.select("doc_id", replaced(F.col("text"), F.col("entities"), attempts, key).alias("text"), n.alias("n_entities"), (n > 0).alias("changed"))
