@@ -146,15 +146,20 @@ def _blocks(items: DataFrame) -> list[list[tuple[str, bytes]]]:
     return [[(r[0], r[1].encode()) for r in items.filter(part == k).collect()] for k in range(n)]
 
 
-def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: bool = False) -> DataFrame:
+def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, n_words, runs (hit words as disjoint [s, e) word ranges), items; with_text adds the text less the hit runs.
+    keep: further columns of docs to carry along.
 
     One pass over the documents for each block of items; documents are never shuffled unless there are several blocks.
     """
-    docs = tk.sequential_columns(docs, {"doc_id": "long", "text": "string"})
+    keep = tuple(c for c in keep if c not in ("doc_id", "text"))
+    docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"), *[docs[c].alias(f"_k{i}") for i, c in enumerate(keep)])
+    kept = [f"_k{i}" for i in range(len(keep))]
     blocks = _blocks(tk.sequential_columns(benchmark, {"item_id": "string", "text": "string"}))
     cut_here = with_text and len(blocks) == 1
-    schema = OUT + (", clean_text string" if cut_here else "")
+    # with several blocks the documents are joined once more at the end, and bring the further columns then
+    kept_here = kept if len(blocks) == 1 else []
+    schema = OUT + (", clean_text string" if cut_here else "") + "".join(f", {c} {docs.schema[c].dataType.simpleString()}" for c in kept_here)
 
     def scan(items):
         def run(batches):
@@ -182,19 +187,21 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
                             at = words.end[i + e - 1] - off[d]
                         texts[d] = b"".join([*out, raw[at:]]).decode()
                     columns.append(pa.array(texts, pa.string()))
-                yield pa.RecordBatch.from_arrays(columns, [x.split()[0] for x in ("doc_id", "n_words", "runs", "items", *["clean_text"] * cut_here)])
+                columns += [part.column(part.schema.get_field_index(c)) for c in kept_here]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "n_words", "runs", "items", *["clean_text"] * cut_here, *kept_here])
 
         return run
 
     parts = [docs.mapInArrow(scan(items), schema) for items in blocks]
     if len(parts) == 1:
-        return parts[0]
+        return parts[0].withColumnsRenamed(dict(zip(kept, keep)))
     rows = parts[0]
     for x in parts[1:]:
         rows = rows.unionByName(x)
     merged = rows.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.array_sort(F.flatten(F.collect_list("runs"))).alias("runs"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
     merged = merged.withColumn("runs", F.udf(lambda rs: _union([(r["s"], r["e"]) for r in rs]), "array<struct<s: long, e: long>>")("runs"))
-    return _cut_text(merged, docs) if with_text else merged
+    whole = _cut_text(merged, docs) if with_text else merged
+    return whole.join(docs.select("doc_id", *kept), "doc_id").withColumnsRenamed(dict(zip(kept, keep))) if kept else whole
 
 
 def _union(runs) -> list[tuple[int, int]]:
@@ -226,10 +233,10 @@ def n_hit():
     return F.aggregate("runs", F.lit(0).cast("long"), lambda a, r: a + r["e"] - r["s"])
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_coverage: float = 0.5) -> DataFrame:
-    """doc_id, text without its hit runs, n_hit, n_words, items, rejected: whether more than max_coverage of the words were hit."""
-    found = hits(docs, benchmark, window, with_text=True)
-    return found.select("doc_id", F.col("clean_text").alias("text"), "n_words", n_hit().alias("n_hit"), "items", (n_hit() > max_coverage * F.col("n_words")).alias("rejected"))
+def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_coverage: float = 0.5, keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text without its hit runs, n_hit, n_words, items, rejected (more than max_coverage of the words were hit), and keep."""
+    found = hits(docs, benchmark, window, True, keep)
+    return found.select("doc_id", F.col("clean_text").alias("text"), "n_words", n_hit().alias("n_hit"), "items", (n_hit() > max_coverage * F.col("n_words")).alias("rejected"), *[c for c in keep if c not in ("doc_id", "text")])
 
 
 def digest(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

@@ -147,9 +147,10 @@ def replaced(text: Column, entities: Column, attempts: Column | None, key: str)
     return F.when(F.size(entities) == 0, text).otherwise(F.array_join(F.zip_with(between, given, lambda b, g: F.concat(b, F.coalesce(g, F.lit("")))), ""))
 
 
-def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1") -> DataFrame:
-    """doc_id, text with surrogates, n_entities long, changed boolean, of every row."""
-    docs = tk.sequential_columns(docs, {"doc_id": "long", "text": "string"})
+def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1", keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text with surrogates, n_entities long, changed boolean, and the columns of keep, of every row."""
+    keep = tuple(c for c in keep if c not in ("doc_id", "text"))
+    docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"), *[docs[c].alias(f"_k{i}") for i, c in enumerate(keep)])
     again = resalted(entity_table(docs), key)
     attempts = None
     if not again.isEmpty():
@@ -158,4 +159,4 @@ def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1") -> DataFrame:
         docs, attempts = docs.join(by_doc, "doc_id", "left"), F.col("attempts")
     told = docs.withColumn("entities", found_in(F.col("text")))  # a column of its own: the texts are searched once
     n = F.size("entities").cast("long")
-    return told.select("doc_id", replaced(F.col("text"), F.col("entities"), attempts, key).alias("text"), n.alias("n_entities"), (n > 0).alias("changed"))
+    return told.select("doc_id", replaced(F.col("text"), F.col("entities"), attempts, key).alias("text"), n.alias("n_entities"), (n > 0).alias("changed"), *[F.col(f"_k{i}").alias(c) for i, c in enumerate(keep)])

@@ -193,3 +193,70 @@ def grouped(batches: Iterator[pa.RecordBatch], keys: int, limit: int | None = No
     if held:
         t = pa.Table.from_batches(held)
         yield t, starts(t)
+
+
+#: Bits of a set filter: its size never follows the data. Beyond some tens of millions of ids it just filters less.
+FILTER_BITS = 1 << 27
+
+
+def id_filter(ids: DataFrame) -> np.ndarray:
+    """A Bloom filter (packed bits, two probes) of a long column, built by partial bitmaps; at most FILTER_BITS bits."""
+    from pyspark.sql import functions as F
+
+    name = ids.columns[0]
+    places = ids.select(F.explode(F.array(*[F.pmod(F.xxhash64(F.lit(k), F.col(name)), F.lit(FILTER_BITS)) for k in (1, 2)])).alias("p"))
+    # one row for each 64 KB block of the bitmap that is not empty
+    blocks = places.select((F.col("p") / (1 << 19)).cast("int").alias("block"), (F.col("p") % (1 << 19)).cast("int").alias("bit")).repartition("block").sortWithinPartitions("block")
+
+    def run(batches):
+        bits, now = None, None
+        for table in batches:
+            block, bit = table.column(0).to_numpy(), table.column(1).to_numpy()
+            for b in np.unique(block):
+                if b != now:
+                    if bits is not None:
+                        yield pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([np.packbits(bits).tobytes()], pa.binary())], ["block", "bits"])
+                    bits, now = np.zeros(1 << 19, np.uint8), b
+                bits[bit[block == b]] = 1
+        if bits is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([np.packbits(bits).tobytes()], pa.binary())], ["block", "bits"])
+
+    out = np.zeros(FILTER_BITS // 8, np.uint8)
+    for r in blocks.mapInArrow(run, "block int, bits binary").toLocalIterator():
+        out[r[0] << 16 : (r[0] + 1) << 16] = np.frombuffer(bytes(r[1]), np.uint8)
+    return out
+
+
+def parted(df: DataFrame, column: str, ids: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Rows whose column is surely not among ids, and the rest, which may be; a join of the rest alone settles it."""
+    from pyspark.sql import functions as F
+
+    shared = df.sparkSession.sparkContext.broadcast(id_filter(ids))
+    probes = df.select("*", *[F.pmod(F.xxhash64(F.lit(k), F.col(column)), F.lit(FILTER_BITS)).alias(f"__p{k}") for k in (1, 2)])
+    names = df.columns
+
+    def keep(wanted: bool):
+        def run(batches):
+            bits = shared.value
+            for batch in batches:
+                n = batch.num_columns
+                hit = np.ones(batch.num_rows, bool)
+                for k in (n - 2, n - 1):
+                    p = batch.column(k).to_numpy(zero_copy_only=False).astype(np.int64)
+                    hit &= (bits[p >> 3] >> (7 - (p & 7)).astype(np.uint8) & 1).astype(bool)
+                yield pa.RecordBatch.from_arrays([batch.column(i) for i in range(n - 2)], names).filter(pa.array(hit == wanted))
+
+        return run
+
+    return probes.mapInArrow(keep(False), df.schema), probes.mapInArrow(keep(True), df.schema)
+
+
+def without(df: DataFrame, column: str, ids: DataFrame) -> DataFrame:
+    """df less the rows whose column is among ids (a one-column table of distinct values); only likely ones are shuffled."""
+    clear, likely = parted(df, column, ids)
+    return clear.unionByName(likely.join(ids.toDF(column), column, "left_anti").select(*df.columns))
+
+
+def among(df: DataFrame, column: str, ids: DataFrame) -> DataFrame:
+    """The rows of df whose column is among ids (distinct); only likely ones are shuffled."""
+    return parted(df, column, ids)[1].join(ids.toDF(column), column, "left_semi").select(*df.columns)
