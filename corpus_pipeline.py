@@ -1,15 +1,72 @@
-"""The corpus pipeline: STAGES in order, each from documents to documents."""
+"""The corpus pipeline: STAGES in order, each from documents to documents, the last to packed pieces."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-STAGES: list = []
+from schemahist.llm import decontam, packing, pii, setjoin, toxicity
+from schemahist.llm import textkit as tk
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose score reaches their language's calibrated threshold go."""
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    model = toxicity.fit(docs, labels)
+    scored = tk.staged(toxicity.scored(docs, model, COLUMNS))
+    known = scored.select("doc_id", "lang", "score").filter(~toxicity.in_fold(F.col("doc_id")))
+    limits = toxicity.language_thresholds(known, labels)  # one for each language
+    default = limits.pop("*")
+    table = F.create_map(*[F.lit(x) for kv in limits.items() for x in kv]) if limits else None
+    limit = F.lit(default) if table is None else F.coalesce(table[F.coalesce("lang", F.lit(""))], F.lit(default))
+    return scored.filter(F.col("score") < limit).select(*COLUMNS)
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of documents alike in 0.8 of their five-word shingles, the smallest doc_id stays."""
+    groups = tk.staged(setjoin.join(docs, size=5, num=80, den=100))
+    rest = groups.filter(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct()
+    return tk.without(docs.select(*COLUMNS), "doc_id", rest)
+
+
+def cut_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Passages of test items are cut out; documents that mostly are such passages go."""
+    benchmark = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
+    found = decontam.decontaminate(docs, benchmark, keep=COLUMNS)
+    n_chars = F.when(F.col("n_hit") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))
+    return found.filter("not rejected").withColumn("n_chars", n_chars).select(*COLUMNS)
+
+
+def replace_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Entities give way to keyed surrogates."""
+    found = pii.pseudonymise(docs, keep=COLUMNS)
+    n_chars = F.when(F.col("changed"), F.char_length("text").cast("long")).otherwise(F.col("n_chars"))
+    return found.withColumn("n_chars", n_chars).select(*COLUMNS)
+
+
+def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of documents, neighbours on the curve in common sequences."""
+    return packing.digest(docs)
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("near copies", drop_near_copies),
+    ("benchmark decontamination", cut_benchmarks),
+    ("personal data", replace_personal_data),
+    ("packing", pack_sequences),
+]
+#: training and tokenisation are beyond SQL; tests hold each stage against a brute-force version
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages, each written to the shared folder before the next."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
+    for i, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
+        if i < len(STAGES) - 1:
+            docs = tk.staged(docs)
     return docs
