@@ -1,4 +1,9 @@
 """All queries of the history engine and the SQL that each must equal."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from __future__ import annotations
+
+from schemahist.workloads import asked, methods, surround
+from schemahist.workloads.shown import same, shown
+
+QUERIES = {name: shown(q) for m in (methods, asked, surround) for name, q in m.QUERIES.items()}
+ORACLES = {name: same(sql) for m in (methods, asked, surround) for name, sql in m.ORACLES.items()}
