@@ -26,9 +26,9 @@ from pyspark.sql import functions as F
 
 from schemahist.llm import textkit as tk
 
-SLICE = 12 << 20
+SLICE = 8 << 20
 #: Bytes of text for each partition of the model and of the unigram table.
-PART_BYTES, TABLE_BYTES = 20 << 20, 64 << 20
+PART_BYTES, TABLE_BYTES = 14 << 20, 64 << 20
 HOT_SHARE = 1e-4
 LOW = 5
 ADD = 0.1
@@ -227,12 +227,12 @@ def _scored(tables: int, total: int, distinct: int, hot: np.ndarray):
             train = np.unpackbits(p["train"], count=int(p["docs"][0]))
             trained.append(np.add.reduceat(train[p["doc"]].astype(np.int64), np.cumsum(n) - n))
             owners.append(n)
-            docs.append(p["doc"].astype(np.int64) + shift)
+            docs.append(p["doc"].astype(np.int32) + np.int32(shift))
             base.append(shift)
             shift += int(p["docs"][0])
         key, at = np.unique(np.concatenate(keys), return_inverse=True)
         r = np.bincount(at, weights=np.concatenate(trained)).astype(np.int64)
-        of_token = np.repeat(at, np.concatenate(owners)).astype(np.int32)
+        of_token = np.repeat(at.astype(np.int32), np.concatenate(owners))
         doc = np.concatenate(docs)
         del keys, trained, owners, docs, at
         context, second = key // w, key % w
@@ -250,9 +250,11 @@ def _scored(tables: int, total: int, distinct: int, hot: np.ndarray):
             value = np.where(seen, np.log10(r / n1) + np.where(dry[c], np.log10(n1 / (n1 + 0.5)), 0), np.log10((count[second] + ADD) / z))
         sums = np.bincount(doc, weights=value[of_token], minlength=shift)
         plain = np.bincount(doc, weights=np.log10(count[second] + ADD)[of_token], minlength=shift)
-        known = np.bincount(doc, weights=(count[second] > 0)[of_token], minlength=shift).astype(np.int64)
-        lows = np.stack([np.bincount(doc[(r == k)[of_token]], minlength=shift) for k in range(1, LOW + 1)], axis=1)
-        touched = np.bincount(doc, minlength=shift) > 0
+        known = np.bincount(doc[(count[second] > 0)[of_token]], minlength=shift)
+        # one count for unseen, each low and all higher numbers of occurrences
+        kinds = LOW + 2
+        tally = np.bincount(doc * kinds + np.minimum(r, LOW + 1).astype(np.int8)[of_token], minlength=shift * kinds).reshape(-1, kinds)
+        lows, touched = tally[:, 1 : LOW + 1], tally.any(axis=1)
         open_token = (~seen & (n1 > 0))[of_token]
         open_doc, open_context = doc[open_token], c[of_token[open_token]]
         out = []
@@ -261,7 +263,8 @@ def _scored(tables: int, total: int, distinct: int, hot: np.ndarray):
             d = b + np.flatnonzero(touched[b:e])
             mine = (open_doc >= b) & (open_doc < e)
             which, ref = np.unique(open_context[mine], return_inverse=True)
-            out.append((s, 0, dump(doc=small(d - b), sums=sums[d], plain=plain[d], known=small(known[d]), lows=small(lows[d].ravel()), open=small(open_doc[mine] - b), ref=small(ref), size=size[used[which]], low=small(low[which].ravel()), mass=mass[which], dry=dry[which].astype(np.uint8), hot=np.where(is_hot[which], words[used[which]], np.uint64(0)))))
+            # a partial sum in single precision: a relative error below 1e-7
+            out.append((s, 0, dump(doc=small(d - b), sums=sums[d].astype(np.float32), plain=plain[d], known=small(known[d]), lows=small(lows[d].ravel()), open=small(open_doc[mine] - b), ref=small(ref), size=size[used[which]], low=small(low[which].ravel()), mass=mass[which], dry=dry[which].astype(np.uint8), hot=np.where(is_hot[which], words[used[which]], np.uint64(0)))))
         out.append((-1, 1, dump(counts=np.bincount(np.minimum(r, LOW + 2), minlength=LOW + 3)[1 : LOW + 2])))
         if is_hot.any():
             out.append((-1, 2, dump(hot=words[used[is_hot]], low=low[is_hot].ravel(), mass=mass[is_hot])))
