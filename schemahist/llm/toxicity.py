@@ -131,10 +131,11 @@ class ConvText:
 
     def _initialise(self, ids: np.ndarray, bounds: np.ndarray, label: np.ndarray) -> None:
         """Channel 0 from the shrunken log-odds of buckets; one filter of each width starts by reading it."""
-        row = np.repeat(np.arange(len(label)), np.diff(bounds))
-        seen = np.unique(row * BUCKETS + ids)
-        bad = np.bincount(seen % BUCKETS, weights=label[seen // BUCKETS], minlength=BUCKETS)
-        all_ = np.bincount(seen % BUCKETS, minlength=BUCKETS)
+        bad, all_ = np.zeros(BUCKETS), np.zeros(BUCKETS)
+        for i, hit in enumerate(label):
+            own = np.unique(ids[bounds[i] : bounds[i + 1]])
+            all_[own] += 1
+            bad[own] += hit
         share = label.mean()
         odds = np.log((bad + share) / (all_ - bad + 1 - share) * (1 - share) / share) * all_ / (all_ + 4)
         self.emb[:, 0] = np.maximum(odds, 0)
@@ -168,14 +169,14 @@ def fit(docs: DataFrame, labels: DataFrame, held_out=in_fold, most: int = MAX_TR
             yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array([ids[a:b].tobytes() for a, b in zip(words.row, words.row[1:])], pa.binary())], ["doc_id", "toxic", "ids"])
 
     found = sorted((r[0], r[1], bytes(r[2])) for r in rows.mapInArrow(encode, "doc_id long, toxic int, ids binary").collect())
-    ids = [np.frombuffer(x[2], "<u2").astype(np.int64) for x in found]
-    bounds = np.concatenate(([0], np.cumsum([len(x) for x in ids]))).astype(np.int64)
-    flat = np.concatenate(ids) if ids else np.zeros(0, np.int64)
+    bounds = np.concatenate(([0], np.cumsum([len(x[2]) // 2 for x in found]))).astype(np.int64)
+    flat = np.frombuffer(b"".join(x[2] for x in found), "<u2")
     return ConvText().train(flat, bounds, np.array([x[1] for x in found], np.float32))
 
 
 def scored(docs: DataFrame, model: ConvText, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, score, and the columns of keep, of every row."""
+    tk.bounded_batches(docs.sparkSession)
     schema = {"doc_id": "long", "text": "string"}
     docs = docs.select(*[docs[c].cast(t).alias(c) for c, t in schema.items()], *[docs[c] for c in keep if c not in schema])
     kept = [c for c in keep if c != "doc_id"]
