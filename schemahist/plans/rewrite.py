@@ -44,6 +44,8 @@ class ColumnPlan:
 
     column: str
     branches: tuple
+    #: when a joining step made the column, or later than all time
+    join_at: str = iv.OPEN
 
     @property
     def scans(self) -> list[ir.Scan]:
@@ -142,8 +144,7 @@ class Plan:
         rows = st.lower(e, read, self.options.flag_rule)
         if not isinstance(e, ir.ValueJoin) or self.policy not in ("tips", "window_tips"):
             return rows
-        boundary = max(self.history.lifetime(s.table, s.column, s.version)[1] for s in ir.scans(e.right))
-        time = self.query.time
+        boundary, time = own.join_at, self.query.time
         if boundary >= iv.OPEN or (time.kind == "window" and time.end < boundary):
             return rows
         return tjoin.confirm_end(rows, self._continued(archive, boundary), ["key", "value"], boundary)
@@ -156,7 +157,7 @@ class Plan:
         return rows.filter(F.col("sys_from") == iv.at(boundary)).select("key", "value", *st._STAMPS)
 
     def _allpairs(self, archive, own: ColumnPlan) -> DataFrame:
-        boundary = max(self.history.lifetime(s.table, s.column, s.version)[1] for j in own.joins for s in ir.scans(j.right))
+        boundary = own.join_at
         sealed = lambda s: archive.ledger(s.table, s.column, s.version).select("key", "value", *st._STAMPS).withColumn("chain_end", F.col("chain_end") | (F.col("sys_to") == iv.at(boundary)))
         left = [sealed(s).withColumnRenamed("value", "via") for s in dict.fromkeys(s for j in own.joins for s in ir.scans(j.left))]
         right = [sealed(s).withColumnRenamed("key", "via") for s in dict.fromkeys(s for j in own.joins for s in ir.scans(j.right))]
@@ -212,7 +213,9 @@ def plan(query: ir.Query, history: History, options: Options | None = None, mapp
                 e = prune.drop_impossible(e, pred, lambda s: history.lifetime(s.table, s.column, s.version))
             if not isinstance(e, ir.Nothing):
                 branches.setdefault(e)
-        columns.append(ColumnPlan(column, tuple(branches)))
+        joined = any(isinstance(e, ir.ValueJoin) for e in branches)
+        own = (k for k in range(1, query.version + 1) if joined and isinstance(mapper.relative(query.table, column, query.version, k), ir.Scan))
+        columns.append(ColumnPlan(column, tuple(branches), next((history.version(k).start for k in own), iv.OPEN)))
     return Plan(query, options, tuple(columns), policy, history)
 
 
