@@ -20,6 +20,8 @@ from schemahist.llm import textkit as tk
 
 #: Bytes of item text in one pass over the documents; a larger benchmark takes several passes.
 BLOCK_BYTES = 16 << 20
+#: names that the operator gives itself; a column to keep that has one of them is left out
+OWN = ("doc_id", "text", "n_words", "n_hit", "runs", "items", "rejected", "clean_text")
 OUT = "doc_id long, n_words long, runs array<struct<s: long, e: long>>, items array<string>"
 
 
@@ -152,7 +154,8 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
 
     One pass over the documents for each block of items; documents are never shuffled unless there are several blocks.
     """
-    keep = tuple(c for c in keep if c not in ("doc_id", "text"))
+    tk.bounded_batches(docs.sparkSession)
+    keep = tuple(c for c in keep if c not in OWN)
     docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"), *[docs[c].alias(f"_k{i}") for i, c in enumerate(keep)])
     kept = [f"_k{i}" for i in range(len(keep))]
     blocks = _blocks(tk.sequential_columns(benchmark, {"item_id": "string", "text": "string"}))
@@ -236,7 +239,7 @@ def n_hit():
 def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_coverage: float = 0.5, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, text without its hit runs, n_hit, n_words, items, rejected (more than max_coverage of the words were hit), and keep."""
     found = hits(docs, benchmark, window, True, keep)
-    return found.select("doc_id", F.col("clean_text").alias("text"), "n_words", n_hit().alias("n_hit"), "items", (n_hit() > max_coverage * F.col("n_words")).alias("rejected"), *[c for c in keep if c not in ("doc_id", "text")])
+    return found.select("doc_id", F.col("clean_text").alias("text"), "n_words", n_hit().alias("n_hit"), "items", (n_hit() > max_coverage * F.col("n_words")).alias("rejected"), *[c for c in keep if c not in OWN])
 
 
 def digest(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

@@ -148,8 +148,8 @@ def replaced(text: Column, entities: Column, attempts: Column | None, key: str)
 
 
 def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1", keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, text with surrogates, n_entities long, changed boolean, and the columns of keep, of every row."""
-    keep = tuple(c for c in keep if c not in ("doc_id", "text"))
+    """doc_id, text with surrogates, n_entities long, changed boolean, and the columns of keep (other than these), of every row."""
+    keep = tuple(c for c in keep if c not in ("doc_id", "text", "n_entities", "changed"))
     docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"), *[docs[c].alias(f"_k{i}") for i, c in enumerate(keep)])
     again = resalted(entity_table(docs), key)
     attempts = None
