@@ -318,7 +318,7 @@ QUERIES = {
     "rollup_version_title": rollup_version_title,
     "topk_longest": lambda spark, sf: reports.longest(fx.Truth(spark, sf).dept, ["value"], 3, "2001-09-01"),
     "temporal_union": _sets(reports.union), "temporal_intersect": _sets(reports.intersect), "temporal_except": _sets(reports.subtract),
-    "udf_arrow_overlap": udf_overlap, "udf_pandas_agg": udf_union_days, "udtf_cut_interval": udf_cut, "udf_grouped_map": udf_grouped,
+    "op_arrow_udf": udf_overlap, "op_pandas_agg": udf_union_days, "op_udtf": udf_cut, "op_grouped_map": udf_grouped,
 }
 
 _t = "timestamp '{}'".format
@@ -401,8 +401,8 @@ ORACLES = {
     "temporal_union": ask("select " + _islands(f"{_SA} union all {_SB}", "key")),
     "temporal_intersect": ask(f"select a.key, greatest(a.sys_from, b.sys_from) as sys_from, least(a.sys_to, b.sys_to) as sys_to from {_ISA} a join {_ISB} b on a.key = b.key and a.sys_from < b.sys_to and b.sys_from < a.sys_to"),
     "temporal_except": ask(_gaps(f"(select key as acct, sys_from, sys_to from {_ISA})", f"(select key as acct, sys_from, sys_to from {_ISB})", "x.acct as key")),
-    "udf_arrow_overlap": ask("select t.acct as key, sum(greatest(0, date_diff('day', greatest(t.sys_from, d.sys_from), least(t.sys_to, d.sys_to))))::bigint as days from title t join dept d on d.acct = t.acct group by 1"),
-    "udf_pandas_agg": ask("select value, sum(date_diff('day', sys_from, sys_to))::bigint as days from (select " + _islands("select value, sys_from, sys_to from title", "value") + ") group by value"),
-    "udtf_cut_interval": ask("select key, value, (row_number() over (partition by key, f0 order by sys_from) - 1)::int as piece, " + f"{_days('sys_from')} as day_from, {_days('sys_to')} as day_to from (" + _VERSIONS.format(columns="value, f0, sys_from, sys_to", periods=_periods) + ")"),
-    "udf_grouped_map": ask(f"select acct as key, value, {_days('sys_from')} as day_from, {_days('sys_to')} as day_to from title"),
+    "op_arrow_udf": ask("select t.acct as key, sum(greatest(0, date_diff('day', greatest(t.sys_from, d.sys_from), least(t.sys_to, d.sys_to))))::bigint as days from title t join dept d on d.acct = t.acct group by 1"),
+    "op_pandas_agg": ask("select value, sum(date_diff('day', sys_from, sys_to))::bigint as days from (select " + _islands("select value, sys_from, sys_to from title", "value") + ") group by value"),
+    "op_udtf": ask("select key, value, (row_number() over (partition by key, f0 order by sys_from) - 1)::int as piece, " + f"{_days('sys_from')} as day_from, {_days('sys_to')} as day_to from (" + _VERSIONS.format(columns="value, f0, sys_from, sys_to", periods=_periods) + ")"),
+    "op_grouped_map": ask(f"select acct as key, value, {_days('sys_from')} as day_from, {_days('sys_to')} as day_to from title"),
 }
