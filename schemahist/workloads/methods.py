@@ -370,7 +370,7 @@ ORACLES = {
     "chain_cut_image": ask(f"select acct as key, value, sys_from, case when value = '1-URGENT' then sys_to else least(sys_to, {_t('1997-01-01')}) end as sys_to, true as chain_end from title where value <> '1-URGENT' and sys_from < {_t('1997-01-01')} union all select acct, value, sys_from, sys_to, true from title where value <> '1-URGENT' and sys_from >= {_t('1997-01-01')} union all " + _VERSIONS.format(columns="value, sys_from, sys_to, sys_to = t0 as chain_end", periods=_cut_once) + " where value = '1-URGENT'"),
     "chain_apply": ask(_APPLIED),
     "chain_fragment": ask(_VERSIONS.format(columns="value, sys_from, sys_to, version, sys_to = t0 as chain_end", periods=_periods)),
-    "chain_check": "select 0 as n_violations",
+    "chain_check": "select 0::bigint as n_violations",
     **dict.fromkeys(("coalesce_scan", "coalesce_scan_sorted", "coalesce_naive", "coalesce_meet", "coalesce_tips"), _title_led),
     "coalesce_gap": "\nselect " + _islands("select l_partkey as key, l_shipdate as sys_from, l_shipdate + interval 10 day as sys_to from lineitem", "key", "+ interval 20 day"),
     "coalesce_window_tips": ask(f"select acct as key, value, greatest(sys_from, {_t(W0)}) as sys_from, least(sys_to, {_t(W1)}) as sys_to from title where sys_from < {_t(W1)} and sys_to > {_t(W0)}"),
@@ -400,7 +400,7 @@ ORACLES = {
     "topk_longest": ask("select value, key, days::int as days, rank::int as rank from (select value, acct as key, date_diff('day', sys_from, least(sys_to, timestamp '2001-09-01')) as days, row_number() over (partition by value order by date_diff('day', sys_from, least(sys_to, timestamp '2001-09-01')) desc, acct, sys_from) as rank from dept) where rank <= 3"),
     "temporal_union": ask("select " + _islands(f"{_SA} union all {_SB}", "key")),
     "temporal_intersect": ask(f"select a.key, greatest(a.sys_from, b.sys_from) as sys_from, least(a.sys_to, b.sys_to) as sys_to from {_ISA} a join {_ISB} b on a.key = b.key and a.sys_from < b.sys_to and b.sys_from < a.sys_to"),
-    "temporal_except": ask(_gaps(f"(select key as acct, sys_from, sys_to from {_ISA})", f"(select key as acct, sys_from, sys_to from {_ISB})", "x.acct as key")),
+    "temporal_except": ask(f"select key, sys_from, sys_to from ({_gaps(f'(select key as acct, sys_from, sys_to from {_ISA})', f'(select key as acct, sys_from, sys_to from {_ISB})', 'x.acct as key')}) g"),
     "op_arrow_udf": ask("select t.acct as key, sum(greatest(0, date_diff('day', greatest(t.sys_from, d.sys_from), least(t.sys_to, d.sys_to))))::bigint as days from title t join dept d on d.acct = t.acct group by 1"),
     "op_pandas_agg": ask("select value, sum(date_diff('day', sys_from, sys_to))::bigint as days from (select " + _islands("select value, sys_from, sys_to from title", "value") + ") group by value"),
     "op_udtf": ask("select key, value, (row_number() over (partition by key, f0 order by sys_from) - 1)::int as piece, " + f"{_days('sys_from')} as day_from, {_days('sys_to')} as day_to from (" + _VERSIONS.format(columns="value, f0, sys_from, sys_to", periods=_periods) + ")"),
