@@ -1,10 +1,11 @@
 """Similarity join of documents on word shingles by Jaccard, with a partitioned universe.
 
 Equal sets are one class from the start. The universe of shingle hashes is cut into m segments, where m depends on the
-set's size band. Sets that reach the threshold differ in at most H elements, so with m exact segments and A of them
-also indexed by their one-deletion neighbourhoods, m + A > H forces a common signature (pigeonhole); the allocation of
-(m, A) minimises a cost of rows and of expected false matches. A set that may link into the band below is indexed there
-too. Candidates meet by signature, are thinned by parity sketches, whose distance never exceeds the true difference,
+set's size band. Sets that reach the threshold differ in at most H elements, so of m exact segments, A of them also
+indexed by their one-deletion neighbourhoods, some agree if m + A > H (pigeonhole); the allocation of (m, A) minimises a
+cost of rows and of expected false matches. Empty segments agree too easily: a band takes some segments more, so that at
+least t agree, and indexes each segment that is not empty, and every t that are, or may be by one deletion; t follows the
+logarithm of the number of documents. A set that may link into the band below is indexed there too. Candidates meet by signature, are thinned by parity sketches, whose distance never exceeds the true difference,
 and are verified exactly on their full sets.
 
 Links only matter up to connectivity, so no group emits all its pairs: first every member meets a leader of its group;
@@ -17,6 +18,9 @@ doc_id have no component; an empty table gives no rows.
 
 from __future__ import annotations
 
+from itertools import combinations
+from math import exp, factorial
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -25,40 +29,50 @@ from pyspark.sql import functions as F
 from schemahist.llm import textkit as tk
 from schemahist.llm.components import components
 
-GROWTH = 1.5
+#: Ratio of size bands; not below that of the sizes of sets that may link, so these lie in one band or two next to each other.
+GROWTH = 1.25
 BLOCK = 1024
-PIECE = 4096
-SKETCH = 256
-#: Weight and decay of the expected false matches of a segment in the allocation's cost.
-FALSE_WEIGHT, FALSE_DECAY = 2000.0, 1.0
+#: Least and most bits of a sketch; in between it follows the size of the set.
+SKETCH = (256, 1 << 15)
+#: What one expected false partner of a set costs, in signature rows.
+FALSE_WEIGHT = 2.0
 
 
 class Bands:
-    """Size bands and, for each, how its universe is cut: (segments, of these with deletions)."""
+    """Size bands and, for each, how its universe is cut: (segments, of these with deletions, empty segments taken together).
+
+    docs: how many sets a band may hold; with more sets, more empty segments must agree to make a signature.
+    """
 
-    def __init__(self, num: int, den: int, most: int):
-        self.num, self.den = num, den
+    def __init__(self, num: int, den: int, most: int, docs: int = 1):
+        self.num, self.den, self.docs = num, den, max(docs, 2)
         edges = [1]
         while edges[-1] <= most:
             edges.append(max(edges[-1] + 1, int(edges[-1] * GROWTH)))
         self.edges = np.array(edges)
-        self.cuts = np.array([self.allocate(i) for i in range(len(edges) - 1)]).reshape(-1, 2)
+        self.cuts = np.array([self.allocate(i) for i in range(len(edges) - 1)]).reshape(-1, 3)
 
     def difference(self, total):
         """Most elements in which two sets of so many elements together may differ."""
         return (self.den - self.num) * total // (self.den + self.num)
 
-    def allocate(self, band: int) -> tuple[int, int]:
-        top = int(self.edges[band + 1]) - 1
+    def allocate(self, band: int) -> tuple[int, int, int]:
+        low, top = int(self.edges[band]), int(self.edges[band + 1]) - 1
         h = int(self.difference(top + top * self.den // self.num))
         if h == 0:
-            return 0, 0  # only equal sets link, and they are one class
-        def cost(m: int) -> float:
-            s = top / m
-            return m + (h + 1 - m) * s + FALSE_WEIGHT * m * np.exp(-FALSE_DECAY * s)
-
-        m = min(range(-(-(h + 1) // 2), h + 2), key=cost)
-        return m, h + 1 - m
+            return 0, 0, 1  # only equal sets link, and they are one class
+        options = []
+        for t in range(1, 7):
+            for a in {0, *range(1, h + 2 * t, max(1, h // 24))}:
+                # a segment with deletions counts twice, so more are needed before t surely agree
+                m = h + (2 * t - 1 if a else t) - a
+                if m < max(a, 1):
+                    continue
+                size = low / m
+                void = exp(-size) * (m + a * size)  # segments that are empty, or may be by one deletion
+                subsets = void**t / factorial(t)
+                options.append((m + a * top / m + subsets + FALSE_WEIGHT * subsets * self.docs / 10 * (void / m) ** t, m, a, t))
+        return min(options)[1:]
 
     def of(self, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Each set's band, and whether it is indexed in the band below too."""
@@ -95,124 +109,147 @@ def identities(values: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.n
     return out[0], out[1]
 
 
-def sketches(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    """Parities of the counts of elements in SKETCH cells, as words of 64 bits."""
-    row = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
-    count = np.bincount(row * SKETCH + (values & np.uint64(SKETCH - 1)).astype(np.int64), minlength=(len(bounds) - 1) * SKETCH)
-    return np.packbits((count & 1).astype(np.uint8).reshape(-1, SKETCH), axis=1)
+def sketches(values: np.ndarray, bounds: np.ndarray) -> list[bytes]:
+    """Parities of the counts of elements in cells, as many as the set is large (a power of two)."""
+    n = np.diff(bounds)
+    bits = np.clip(1 << np.floor(np.log2(np.maximum(n, 1))).astype(np.int64), *SKETCH)
+    base = np.concatenate(([0], np.cumsum(bits)))
+    row = np.repeat(np.arange(len(n)), n)
+    count = np.bincount(base[row] + (values & (bits[row] - 1).astype(np.uint64)).astype(np.int64), minlength=base[-1])
+    packed = np.packbits((count & 1).astype(np.uint8), bitorder="little")
+    return [packed[a >> 3 : b >> 3].tobytes() for a, b in zip(base[:-1], base[1:])]
 
 
-def signatures(values: np.ndarray, bounds: np.ndarray, bands: Bands) -> list[np.ndarray]:
-    """The signatures of each set, of its own band and where needed of the band below."""
+def signatures(values: np.ndarray, bounds: np.ndarray, bands: Bands) -> tuple[np.ndarray, np.ndarray]:
+    """row and signature of each set, of its own band and where needed of the band below."""
     n = np.diff(bounds)
     band, below = bands.of(n)
-    out: list[list[np.ndarray]] = [[] for _ in n]
+    rows, sigs = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)]
     mixed, place = tk.mix(values ^ np.uint64(0xC2B2AE3D27D4EB4F)), tk.mix(values ^ np.uint64(0x165667B19E3779F9)) >> np.uint64(32)
     for level in (band, np.where(below, band - 1, -1)):
-        cut = np.where((level >= 0)[:, None], bands.cuts[np.maximum(level, 0)], 0) if len(bands.cuts) else np.zeros((len(n), 2), np.int64)
+        cut = np.where((level >= 0)[:, None], bands.cuts[np.maximum(level, 0)], 0) if len(bands.cuts) else np.zeros((len(n), 3), np.int64)
         base = np.concatenate(([0], np.cumsum(cut[:, 0])))
         row = np.repeat(np.arange(len(n)), n)
         used = cut[row, 0] > 0
         r, v = row[used], mixed[used]
         seg = ((place[used] * cut[r, 0].astype(np.uint64)) >> np.uint64(32)).astype(np.int64)
-        total = np.zeros(base[-1], np.uint64)
+        total, size = np.zeros(base[-1], np.uint64), np.bincount(base[r] + seg, minlength=base[-1])
         np.add.at(total, base[r] + seg, v)
         owner = np.repeat(np.arange(len(n)), cut[:, 0])
         key = tk.mix((level[owner].astype(np.uint64) << np.uint64(32)) + (np.arange(base[-1]) - base[owner]).astype(np.uint64))
-        whole = tk.mix(total + key)
-        less = seg < cut[r, 1]
-        lr, at = r[less], (base[r] + seg)[less]
-        shorter = tk.mix(total[at] - v[less] + key[at])
-        ends = np.searchsorted(lr, np.arange(len(n) + 1))
-        for d in range(len(n)):
-            out[d] += [whole[base[d] : base[d + 1]], shorter[ends[d] : ends[d + 1]]]
-    return [np.unique(np.concatenate(x)).view(np.int64) if x else np.zeros(0, np.int64) for x in out]
-
-
-def described(docs: DataFrame, size: int, num: int, den: int, most: int) -> DataFrame:
-    """doc_id, n, f1, f2, h (hash of the text), sketch, sigs of every row."""
-    docs = docs.withColumn("h", F.xxhash64("text"))
+        full = size > 0
+        rows.append(owner[full])
+        sigs.append(tk.mix(total + key)[full])
+        less = (seg < cut[r, 1]) & (size[base[r] + seg] > 1)
+        at = (base[r] + seg)[less]
+        rows.append(r[less])
+        sigs.append(tk.mix(total[at] - v[less] + key[at]))
+        empty = np.flatnonzero(~full | ((np.arange(base[-1]) - base[owner] < cut[owner, 1]) & (size == 1)))
+        for d, keys in _by_row(owner[empty], key[empty]):
+            t = int(cut[d, 2])
+            some = np.array(list(combinations(range(len(keys)), t)), np.int64).reshape(-1, t)
+            joint = np.zeros(len(some), np.uint64)
+            for k in range(t):
+                joint = tk.mix(joint + keys[some[:, k]])
+            rows.append(np.full(len(some), d))
+            sigs.append(joint)
+    return np.concatenate(rows), np.concatenate(sigs).view(np.int64)
+
+
+def _by_row(row: np.ndarray, keys: np.ndarray):
+    """Each row and its keys; rows are sorted."""
+    at = np.flatnonzero(np.diff(row, prepend=-1))
+    for a, b in zip(at.tolist(), [*at[1:].tolist(), len(row)]):
+        yield row[a], keys[a:b]
+
+
+def outlined(docs: DataFrame, size: int) -> DataFrame:
+    """doc_id, n, f1, f2, h (hash of the text), sketch of every row."""
 
     def run(batches):
-        bands = Bands(num, den, most)
-        for part in tk.slices(batches, limit=2 << 20):
-            buf, off = tk.flat(part.column(1))
-            values, bounds = shingle_sets(buf, off, size)
+        for part in tk.slices(batches):
+            values, bounds = shingle_sets(*tk.flat(part.column(1)), size)
             f1, f2 = identities(values, bounds)
-            sigs = signatures(values, bounds, bands)
-            lengths = np.concatenate(([0], np.cumsum([len(x) for x in sigs]))).astype(np.int32)
-            arrays = pa.ListArray.from_arrays(pa.array(lengths, pa.int32()), pa.array(np.concatenate(sigs) if sigs else np.zeros(0, np.int64), pa.int64()))
-            sketch = pa.array([x.tobytes() for x in sketches(values, bounds)], pa.binary())
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(bounds), pa.int64()), pa.array(f1), pa.array(f2), part.column(2), sketch, arrays], ["doc_id", "n", "f1", "f2", "h", "sketch", "sigs"])
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(bounds), pa.int64()), pa.array(f1), pa.array(f2), part.column(2), pa.array(sketches(values, bounds), pa.binary())], ["doc_id", "n", "f1", "f2", "h", "sketch"])
 
-    return docs.mapInArrow(run, "doc_id long, n long, f1 long, f2 long, h long, sketch binary, sigs array<long>")
+    return docs.withColumn("h", F.xxhash64("text")).mapInArrow(run, "doc_id long, n long, f1 long, f2 long, h long, sketch binary")
 
 
-def _shared(batches):
-    """Rows (sig, cls) whose signature has another class; the input is sorted by sig."""
-    for table, starts in tk.grouped(batches, 1, limit=1 << 20):
-        size = np.diff(np.append(starts, table.num_rows))
-        keep = np.repeat(size > 1, size)
-        if keep.any():
-            yield from table.filter(pa.array(keep)).to_batches()
+SIGNED = "sig long, cls long, n int"
 
 
-def _columns(table: pa.Table):
-    sketch = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint64).reshape(table.num_rows, -1)
-    return table.column("cls").to_numpy(), table.column("n").to_numpy(), sketch
+def signed(size: int, bands: Bands):
+    """sig, cls, n (its size): the signatures of every document, from batches of doc_id and text."""
 
+    def run(batches):
+        for part in tk.slices(batches):
+            values, bounds = shingle_sets(*tk.flat(part.column(1)), size)
+            row, sigs = signatures(values, bounds, bands)
+            yield pa.RecordBatch.from_arrays([pa.array(sigs), part.column(0).take(pa.array(row)), pa.array(np.diff(bounds)[row].astype(np.int32))], ["sig", "cls", "n"])
 
-def _near(n1, s1, n2, s2, bands: Bands):
-    """Sketch distance, and whether it and the sizes allow a link."""
-    far = np.bitwise_count(s1 ^ s2).sum(axis=-1, dtype=np.int64)
-    sized = (np.minimum(n1, n2) * bands.den >= np.maximum(n1, n2) * bands.num)
-    return far, sized & (far <= bands.difference(n1 + n2))
+    return run
 
 
-def _led(num: int, den: int):
-    """One edge for each member of a group to a leader that it may link to: member, leader, far."""
+def _sized(n1, n2, num: int, den: int):
+    """Whether sets of these sizes can link."""
+    return np.minimum(n1, n2) * den >= np.maximum(n1, n2) * num
+
+
+def _shared(num: int, den: int):
+    """Distinct rows whose signature has another class, each with a leader: the first member of its group, or the next,
+    whose size fits (null for leaders themselves). The input is sorted by sig and cls."""
 
     def run(batches):
-        bands = Bands(num, den, 1)
-        for table, starts in tk.grouped(batches, 1, limit=PIECE):
-            cls, n, sketch = _columns(table)
-            ends = np.append(starts[1:], table.num_rows)
+        for table, starts in tk.grouped(batches, 1, limit=1 << 20):
+            sig, cls, n = (table.column(k).to_numpy() for k in (0, 1, 2))
+            new = np.ones(len(sig), bool)
+            new[1:] = (sig[1:] != sig[:-1]) | (cls[1:] != cls[:-1])
+            if not new.all():
+                starts = np.searchsorted(np.flatnonzero(new), starts)
+                sig, cls, n = sig[new], cls[new], n[new]
+            ends = np.append(starts[1:], len(sig))
+            size = ends - starts
+            keep = np.repeat(size > 1, size)
+            lead = np.full(len(sig), -1)
             # most groups are pairs
-            two = starts[ends - starts == 2]
-            far, near = _near(n[two], sketch[two], n[two + 1], sketch[two + 1], bands)
-            out = [(cls[two + 1][near], cls[two][near], far[near])]
-            for a, b in zip(starts[ends - starts > 2].tolist(), ends[ends - starts > 2].tolist()):
+            two = starts[size == 2]
+            lead[two[_sized(n[two], n[two + 1], num, den)] + 1] = 0
+            lead[lead == 0] = np.flatnonzero(lead == 0) - 1
+            for a, b in zip(starts[size > 2].tolist(), ends[size > 2].tolist()):
                 rest = np.arange(a, b)
-                for _ in range(8):
-                    lead, rest = rest[0], rest[1:]
-                    far, near = _near(n[lead], sketch[lead][None, :], n[rest], sketch[rest], bands)
-                    out.append((cls[rest[near]], np.full(near.sum(), cls[lead]), far[near]))
-                    rest = rest[~near]
-                    if not len(rest):
-                        break
-            m, lead, far = (np.concatenate(x) for x in zip(*out))
-            if len(m):
-                yield pa.RecordBatch.from_arrays([pa.array(m, pa.int64()), pa.array(lead, pa.int64()), pa.array(far, pa.int64())], ["member", "leader", "far"])
+                while len(rest) > 1:
+                    first, rest = rest[0], rest[1:]
+                    fit = _sized(n[first], n[rest], num, den)
+                    lead[rest[fit]] = first
+                    rest = rest[~fit]
+            if keep.any():
+                at = lead[keep]
+                yield pa.RecordBatch.from_arrays([pa.array(sig[keep]), pa.array(cls[keep]), pa.array(n[keep]), pa.array(cls[np.maximum(at, 0)], pa.int64(), mask=at < 0)], ["sig", "cls", "n", "leader"])
 
     return run
 
 
+def folded(sketch: bytes, size: int) -> np.ndarray:
+    """A sketch folded to size bytes, as words of 64 bits; distances only shrink."""
+    return np.bitwise_xor.reduce(np.frombuffer(sketch, np.uint64).reshape(-1, size // 8), axis=0)
+
+
 def _crossing(num: int, den: int):
-    """Pairs of a tile in different components that may link."""
+    """Pairs of a tile in different components whose sizes and sketches, folded to the tile's smallest, allow a link."""
 
     def run(batches):
         bands = Bands(num, den, 1)
         for table, starts in tk.grouped(batches, 3):
-            cls, n, sketch = _columns(table)
-            comp, block = table.column("comp").to_numpy(), table.column("block").to_numpy()
-            low, high = table.column("low").to_numpy(), table.column("high").to_numpy()
+            sketch = table.column("sketch").to_pylist()
+            cls, n, comp, block, low, high = (table.column(c).to_numpy() for c in ("cls", "n", "comp", "block", "low", "high"))
             out = []
             for a, b in zip(starts.tolist(), [*starts[1:].tolist(), table.num_rows]):
+                least = min(map(len, sketch[a:b]))
+                fold = np.stack([folded(x, least) for x in sketch[a:b]])
                 for i in range(a, b - 1):
                     j = np.arange(i + 1, b)
-                    j = j[(comp[j] != comp[i]) & ((block[j] != block[i]) | (low[a] == high[a]))]
-                    _, near = _near(n[i], sketch[i][None, :], n[j], sketch[j], bands)
-                    j = j[near]
+                    j = j[(comp[j] != comp[i]) & ((block[j] != block[i]) | (low[a] == high[a])) & _sized(n[i], n[j], num, den)]
+                    j = j[np.bitwise_count(fold[i - a] ^ fold[j - a]).sum(axis=1, dtype=np.int64) <= bands.difference(n[i] + n[j])]
                     if len(j):
                         out.append((np.maximum(cls[i], cls[j]), np.minimum(cls[i], cls[j])))
             if out:
@@ -221,6 +258,36 @@ def _crossing(num: int, den: int):
     return run
 
 
+def close(pairs: DataFrame, told: DataFrame, num: int, den: int) -> DataFrame:
+    """member, leader, far of the pairs whose sketches allow a link; told: cls, n, sketch.
+
+    The distance of two parity sketches never exceeds the number of elements in which the sets differ. The larger sketch is
+    folded to the size of the smaller.
+    """
+    side = lambda name: told.select(F.col("cls").alias(name), F.col("n").alias(f"n_{name}"), F.col("sketch").alias(f"s_{name}"))
+    rows = pairs.join(side("member"), "member").join(side("leader"), "leader").select("member", "leader", F.col("n_member").alias("n1"), F.col("n_leader").alias("n2"), F.col("s_member").alias("s1"), F.col("s_leader").alias("s2"))
+
+    def run(batches):
+        bands = Bands(num, den, 1)
+        for batch in batches:
+            m, lead, n1, n2 = (batch.column(k).to_numpy() for k in range(4))
+            s1, s2 = batch.column(4).to_pylist(), batch.column(5).to_pylist()
+            widths = np.array([(len(x), len(y)) for x, y in zip(s1, s2)]).reshape(-1, 2)
+            far = np.zeros(len(m), np.int64)
+            for a, b in np.unique(widths, axis=0).tolist():
+                at = np.flatnonzero((widths[:, 0] == a) & (widths[:, 1] == b))
+                x, y = (np.frombuffer(b"".join(s[i] for i in at), np.uint64).reshape(len(at), -1) for s in (s1, s2))
+                while x.shape[1] != y.shape[1]:
+                    half = max(x.shape[1], y.shape[1]) // 2
+                    fold = lambda v: v[:, :half] ^ v[:, half:] if v.shape[1] > half else v  # noqa: E731, B023
+                    x, y = fold(x), fold(y)
+                far[at] = np.bitwise_count(x ^ y).sum(axis=1)
+            ok = _sized(n1, n2, num, den) & (far <= bands.difference(n1 + n2))
+            yield pa.RecordBatch.from_arrays([pa.array(m[ok]), pa.array(lead[ok]), pa.array(far[ok])], ["member", "leader", "far"])
+
+    return rows.mapInArrow(run, "member long, leader long, far long")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, size: int, num: int, den: int) -> DataFrame:
     """The pairs (member, leader) that link, by their full sets; sets: cls, text.
 
@@ -243,7 +310,7 @@ def verified(pairs: DataFrame, sets: DataFrame, size: int, num: int, den: int) -
                 if role == 0:
                     lead, key = own.copy(), (leader, block)
                 elif key == (leader, block):
-                    common = len(np.intersect1d(lead, own, assume_unique=True))
+                    common = int((lead[np.minimum(np.searchsorted(lead, own), len(lead) - 1)] == own).sum()) if len(lead) else 0
                     if den * common >= num * (len(lead) + len(own) - common):
                         found.append((cls, leader))
             if found:
@@ -255,34 +322,43 @@ def verified(pairs: DataFrame, sets: DataFrame, size: int, num: int, den: int) -
 def join(docs: DataFrame, size: int = 3, num: int = 90, den: int = 100) -> DataFrame:
     """doc_id, n_shingles, component_id of every row: components of links with den * common >= num * union."""
     docs = tk.sequential_columns(docs, {"doc_id": "long", "text": "string"})
-    most = int(docs.agg(F.coalesce(F.max(F.octet_length("text")), F.lit(0))).first()[0]) // 2 + 1
-    told = tk.staged(described(docs, size, num, den, most))
+    told = tk.staged(outlined(docs, size))
+    most, count = told.agg(F.coalesce(F.max("n"), F.lit(0)), F.count(F.lit(1))).first()
+    bands = Bands(num, den, int(most), int(count))
     sets = ["n", "f1", "f2"]
-    one = told.filter("n > 0 and doc_id is not null").groupBy("doc_id").agg(F.max(F.struct(*sets, "h")).alias("p")).select("doc_id", "p.*")
-    classes = one.groupBy(*sets).agg(F.min(F.struct("doc_id", "h")).alias("p")).select(*sets, F.col("p.doc_id").alias("cls"), "p.h")
-    reps = told.join(classes.select(F.col("cls").alias("doc_id"), *sets, "h"), ["doc_id", *sets, "h"], "left_semi").dropDuplicates(["doc_id"])
-    sig = reps.select(F.explode("sigs").alias("sig"), F.col("doc_id").alias("cls"))
-    met = tk.staged(sig.repartition("sig").sortWithinPartitions("sig", "cls").mapInArrow(_shared, "sig long, cls long"))
+    named = told.filter("n > 0 and doc_id is not null")
+    one = named.groupBy("doc_id").agg(F.max(F.struct(*sets, "h")).alias("p")).select("doc_id", "p.*")
+    classes = tk.staged(one.groupBy(*sets).agg(F.min(F.struct("doc_id", "h")).alias("p")).select(*sets, F.col("p.doc_id").alias("cls"), "p.h"))
+    # of equal sets one document is indexed; the others are told by a filter and, where it hits, by a join
+    spare = tk.staged(named.select("doc_id", "h").distinct().join(classes.select(F.col("cls").alias("doc_id"), "h"), ["doc_id", "h"], "left_anti"))
+    clear, likely = tk.parted(docs.filter("doc_id is not null"), "doc_id", spare.select("doc_id").distinct(), signed(size, bands), SIGNED)
+    settled = likely.withColumn("h", F.xxhash64("text")).join(spare, ["doc_id", "h"], "left_anti").select("doc_id", "text")
+    sig = clear.unionByName(settled.mapInArrow(signed(size, bands), SIGNED))
+    met = tk.staged(sig.repartition("sig").sortWithinPartitions("sig", "cls").mapInArrow(_shared(num, den), f"{SIGNED}, leader long"))
     some = classes.select("cls", "h").join(met.select("cls").distinct(), "cls", "left_semi")
-    info = told.select(F.col("doc_id").alias("cls"), "n", "h", "sketch").join(some, ["cls", "h"], "left_semi").dropDuplicates(["cls"])
-    members = tk.staged(met.join(info, "cls").select("sig", "cls", "n", "sketch"))
-    texts = tk.staged(docs.select(F.col("doc_id").alias("cls"), "text", F.xxhash64("text").alias("h")).join(some, ["cls", "h"], "left_semi").dropDuplicates(["cls"]).select("cls", "text"))
-    led = members.repartition("sig").sortWithinPartitions("sig", "cls").mapInArrow(_led(num, den), "member long, leader long, far long")
-    nearest = tk.staged(led.groupBy("member").agg(F.min_by("leader", F.struct("far", "leader")).alias("leader")))
+    info = tk.staged(told.select(F.col("doc_id").alias("cls"), "n", "h", "sketch").join(some, ["cls", "h"], "left_semi").dropDuplicates(["cls"]))
+    texts = tk.parted(docs.select(F.col("doc_id").alias("cls"), "text", F.xxhash64("text").alias("h")), "cls", info.select("cls"))[1]
+    texts = tk.staged(texts.join(info.select("cls", "h"), ["cls", "h"], "left_semi").dropDuplicates(["cls"]).select("cls", "text"))
+    led = met.filter("leader is not null").select(F.col("cls").alias("member"), "leader").distinct()
+    tried = close(led, info, num, den)
+    nearest = tk.staged(tried.groupBy("member").agg(F.min_by("leader", F.struct("far", "leader")).alias("leader")))
     links = tk.staged(verified(nearest, texts, size, num, den))
     comps = components(links.select(F.col("member").alias("a"), F.col("leader").alias("b")))
 
-    placed = members.join(comps.withColumnRenamed("a", "cls"), "cls", "left").withColumn("comp", F.coalesce("component", "cls")).drop("component")
+    placed = met.drop("leader").join(comps.withColumnRenamed("a", "cls"), "cls", "left").withColumn("comp", F.coalesce("component", "cls")).drop("component")
     open_ = placed.groupBy("sig").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.count(F.lit(1)).alias("g")).filter("c1 <> c2").select("sig", F.ceil(F.col("g") / BLOCK).cast("int").alias("blocks"))
-    dealt = placed.join(open_, "sig").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    tiles = dealt.select("sig", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "cls", "n", "sketch", "comp")
+    dealt = placed.join(open_, "sig").join(info.select("cls", "sketch"), "cls").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    tiles = dealt.select("sig", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "cls", "n", "comp", "sketch")
     tiles = tiles.repartition("sig", "low", "high").sortWithinPartitions("sig", "low", "high", "cls")
-    more = tk.staged(tiles.mapInArrow(_crossing(num, den), "member long, leader long").distinct().join(nearest, ["member", "leader"], "left_anti"))
+    across = tiles.mapInArrow(_crossing(num, den), "member long, leader long").distinct()
+    more = tk.staged(close(across, info, num, den).select("member", "leader"))
     if not more.isEmpty():
         links = links.unionByName(tk.staged(verified(more, texts, size, num, den)))
         comps = components(links.select(F.col("member").alias("a"), F.col("leader").alias("b")))
+    tk.discard(met, texts)  # all that follows reads written tables only
     whole = classes.join(comps.withColumnRenamed("a", "cls"), "cls", "left").select("n", "f1", "f2", F.coalesce("component", "cls").alias("component_id"))
-    out = told.select("doc_id", *sets).join(whole, sets, "left")
+    # written first, so that the join has plain sides and a set that very many documents share can be split
+    out = told.select("doc_id", *sets).join(tk.staged(whole), sets, "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
 
 

@@ -148,11 +148,34 @@ def staged(df: DataFrame) -> DataFrame:
     """The rows, written once to the shared folder and read again: later steps do not recompute them."""
     spark, path = df.sparkSession, shared_dir(df.sparkSession)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.staged_at = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete written tables that nothing reads any more, to bound the space of a long job."""
+    for df in tables:
+        jvm, conf = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()
+        where = jvm.org.apache.hadoop.fs.Path(df.staged_at)
+        where.getFileSystem(conf).delete(where, True)
+
+
+#: Rows of one Arrow batch: bounds what a Python worker and its executor hold of long texts at once.
+BATCH_ROWS = 4000
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most BATCH_ROWS rows from here on, where the session allows more."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(name))
+    if now <= 0 or now > BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
 
 
 def sequential_columns(df: DataFrame, need: dict[str, str]) -> DataFrame:
     """Only the named columns, cast; extra columns of the input never reach an operator."""
+    bounded_batches(df.sparkSession)
     return df.select(*[df[c].cast(t).alias(c) for c, t in need.items()])
 
 
@@ -222,21 +245,28 @@ def id_filter(ids: DataFrame) -> np.ndarray:
             yield pa.RecordBatch.from_arrays([pa.array([now], pa.int32()), pa.array([np.packbits(bits).tobytes()], pa.binary())], ["block", "bits"])
 
     out = np.zeros(FILTER_BITS // 8, np.uint8)
-    for r in blocks.mapInArrow(run, "block int, bits binary").toLocalIterator():
+    for r in blocks.mapInArrow(run, "block int, bits binary").collect():  # FILTER_BITS bits at most
         out[r[0] << 16 : (r[0] + 1) << 16] = np.frombuffer(bytes(r[1]), np.uint8)
     return out
 
 
-def parted(df: DataFrame, column: str, ids: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Rows whose column is surely not among ids, and the rest, which may be; a join of the rest alone settles it."""
+def parted(df: DataFrame, column: str, ids: DataFrame, then=None, schema: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """Rows whose column is surely not among ids, and the rest, which may be; a join of the rest alone settles it.
+
+    then: a function of batches that the first kind goes through in the same Python worker, with the schema of its output.
+    """
     from pyspark.sql import functions as F
 
     shared = df.sparkSession.sparkContext.broadcast(id_filter(ids))
     probes = df.select("*", *[F.pmod(F.xxhash64(F.lit(k), F.col(column)), F.lit(FILTER_BITS)).alias(f"__p{k}") for k in (1, 2)])
     names = df.columns
 
-    def keep(wanted: bool):
+    def keep(wanted: bool, then=None):
         def run(batches):
+            kept = some(batches)
+            yield from then(kept) if then else kept
+
+        def some(batches):
             bits = shared.value
             for batch in batches:
                 n = batch.num_columns
@@ -248,7 +278,7 @@ def parted(df: DataFrame, column: str, ids: DataFrame) -> tuple[DataFrame, DataF
 
         return run
 
-    return probes.mapInArrow(keep(False), df.schema), probes.mapInArrow(keep(True), df.schema)
+    return probes.mapInArrow(keep(False, then), schema or df.schema), probes.mapInArrow(keep(True), df.schema)
 
 
 def without(df: DataFrame, column: str, ids: DataFrame) -> DataFrame:

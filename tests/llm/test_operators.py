@@ -97,7 +97,7 @@ def test_sketches_never_exceed_the_difference():
     r = np.random.default_rng(1)
     x, y = (np.unique(r.integers(0, 1 << 20, n).astype(np.uint64)) for n in (900, 300))
     a, b = setjoin.sketches(np.concatenate([x, y]), np.array([0, len(x), len(x) + len(y)]))
-    far = np.bitwise_count(np.frombuffer(setjoin.folded(a), np.uint64) ^ np.frombuffer(setjoin.folded(b), np.uint64)).sum()
+    far = np.bitwise_count(setjoin.folded(a, len(b)) ^ setjoin.folded(b, len(b))).sum()
     assert far <= len(np.setxor1d(x, y))
 
 
