@@ -15,8 +15,9 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose score reaches their language's calibrated threshold go."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = toxicity.fit(docs, labels)
-    scored = tk.staged(toxicity.scored(docs, model, COLUMNS))
-    known = scored.select("doc_id", "lang", "score").filter(~toxicity.in_fold(F.col("doc_id")))
+    scored = toxicity.scored(docs, model, COLUMNS)
+    # the thresholds need scores alone; texts are scored again rather than written once more
+    known = tk.staged(scored.select("doc_id", "lang", "score").filter(~toxicity.in_fold(F.col("doc_id"))))
     limits = toxicity.language_thresholds(known, labels)  # one for each language
     default = limits.pop("*")
     table = F.create_map(*[F.lit(x) for kv in limits.items() for x in kv]) if limits else None
