@@ -178,8 +178,8 @@ def scored(docs: DataFrame, model: ConvText, keep: tuple[str, ...] = ()) -> Data
     """doc_id, score, and the columns of keep, of every row."""
     tk.bounded_batches(docs.sparkSession)
     schema = {"doc_id": "long", "text": "string"}
-    docs = docs.select(*[docs[c].cast(t).alias(c) for c, t in schema.items()], *[docs[c] for c in keep if c not in schema])
-    kept = [c for c in keep if c != "doc_id"]
+    docs = docs.select(*[docs[c].cast(t).alias(c) for c, t in schema.items()], *[docs[c] for c in keep if c not in schema and c != "score"])
+    kept = [c for c in keep if c not in ("doc_id", "score")]
     out = "doc_id long, score double" + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in kept)
     table, small = model.table(), model
     small.emb = small.emb[:0]  # the table stands for it from here on
