@@ -17,6 +17,9 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
+# freed buffers go back to the system: idle Python workers stay small
+pa.set_memory_pool(pa.system_memory_pool())
+
 CHUNK = 1 << 20
 _BASE = 0x9E3779B97F4A7C15 | 1
 _WORD_BASE = 0xD6E8FEB86659FD93 | 1
@@ -218,8 +221,8 @@ def grouped(batches: Iterator[pa.RecordBatch], keys: int, limit: int | None = No
         yield t, starts(t)
 
 
-#: Bits of a set filter: its size never follows the data. Beyond some tens of millions of ids it just filters less.
-FILTER_BITS = 1 << 27
+#: Bits of a set filter: its size never follows the data. Beyond some ten million ids it just filters less.
+FILTER_BITS = 1 << 25
 
 
 def id_filter(ids: DataFrame) -> np.ndarray:
