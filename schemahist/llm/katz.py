@@ -10,7 +10,8 @@ belong to one partition of the model, with the places where they occur. Partitio
 more than HOT_SHARE of all tokens (at most 1 / HOT_SHARE words) is spread over several. A partition merges its blocks,
 asks the partitioned unigram table for the counts of its words, scores its pairs, and sends each slice one packed row of
 sums per document. What depends on the discounts, which need the counts of counts of the whole corpus, stays open until
-those are known: how often a document uses pairs of each low count, and the contexts of its unseen pairs.
+those are known: how often a document uses pairs of each low count, and the contexts of its unseen pairs. So does what depends on
+all pairs of a spread word: whether it has a low count anywhere decides if half a count is set aside for it.
 
 Defined cases: null and empty texts are the end symbol alone; words are told apart by 64-bit fingerprints; rows without
 doc_id are scored and count as training rows; rows that repeat a doc_id are scored each; without any training token
@@ -30,6 +31,8 @@ SLICE = 8 << 20
 #: Bytes of text for each partition of the model and of the unigram table.
 PART_BYTES, TABLE_BYTES = 14 << 20, 64 << 20
 HOT_SHARE = 1e-4
+#: Occurrences below which no word is spread.
+HOT_FLOOR = 1000
 LOW = 5
 ADD = 0.1
 START, END = np.uint64(0x1F83D9ABFB41BD6B), np.uint64(0x5BE0CD19137E2179)
@@ -244,7 +247,8 @@ def _scored(tables: int, total: int, distinct: int, hot: np.ndarray):
         mass = np.bincount(c[seen], weights=count[second[seen]] + ADD, minlength=len(used))
         is_hot = np.isin(words[used], hot)
         # a context whose pairs are all frequent frees no mass by discounts: half a count is set aside
-        dry = ~is_hot & (low.sum(axis=1) == 0) & (size[used] > 0)
+        frequent = (low.sum(axis=1) == 0) & (size[used] > 0)
+        dry = ~is_hot & frequent
         n1 = size[used][c].astype(np.float64)
         with np.errstate(divide="ignore", invalid="ignore"):
             value = np.where(seen, np.log10(r / n1) + np.where(dry[c], np.log10(n1 / (n1 + 0.5)), 0), np.log10((count[second] + ADD) / z))
@@ -257,14 +261,20 @@ def _scored(tables: int, total: int, distinct: int, hot: np.ndarray):
         lows, touched = tally[:, 1 : LOW + 1], tally.any(axis=1)
         open_token = (~seen & (n1 > 0))[of_token]
         open_doc, open_context = doc[open_token], c[of_token[open_token]]
+        # of a hot context other partitions may hold low counts: its seen pairs here wait until all are added up
+        wait = (seen & (is_hot & frequent)[c])[of_token]
+        wait_key, wait_n = np.unique(doc[wait].astype(np.int64) * len(used) + c[of_token[wait]], return_counts=True)
+        wait_doc, wait_context = wait_key // max(len(used), 1), wait_key % max(len(used), 1)
         out = []
         for s, b, p in zip(slices, base, parts):
             e = b + int(p["docs"][0])
             d = b + np.flatnonzero(touched[b:e])
             mine = (open_doc >= b) & (open_doc < e)
             which, ref = np.unique(open_context[mine], return_inverse=True)
+            k = slice(*np.searchsorted(wait_doc, (b, e)))
+            waits, wait_ref = np.unique(wait_context[k], return_inverse=True)
             # a partial sum in single precision: a relative error below 1e-7
-            out.append((s, 0, dump(doc=small(d - b), sums=sums[d].astype(np.float32), plain=plain[d], known=small(known[d]), lows=small(lows[d].ravel()), open=small(open_doc[mine] - b), ref=small(ref), size=size[used[which]], low=small(low[which].ravel()), mass=mass[which], dry=dry[which].astype(np.uint8), hot=np.where(is_hot[which], words[used[which]], np.uint64(0)))))
+            out.append((s, 0, dump(doc=small(d - b), sums=sums[d].astype(np.float32), plain=plain[d], known=small(known[d]), lows=small(lows[d].ravel()), open=small(open_doc[mine] - b), ref=small(ref), size=size[used[which]], low=small(low[which].ravel()), mass=mass[which], dry=dry[which].astype(np.uint8), hot=np.where(is_hot[which], words[used[which]], np.uint64(0)), wait_doc=small(wait_doc[k] - b), wait_ref=small(wait_ref), wait_n=small(wait_n[k]), wait_hot=words[used[waits]], wait_size=small(size[used[waits]]))))
         out.append((-1, 1, dump(counts=np.bincount(np.minimum(r, LOW + 2), minlength=LOW + 3)[1 : LOW + 2])))
         if is_hot.any():
             out.append((-1, 2, dump(hot=words[used[is_hot]], low=low[is_hot].ravel(), mass=mass[is_hot])))
@@ -284,6 +294,7 @@ def _by_slice(group: pa.Table) -> pa.Table:
     sums, plain, known, lows = np.zeros(n), np.zeros(n), np.zeros(n, np.int64), np.zeros((n, LOW), np.int64)
     parts = [b for k, b in zip(kinds, blocks) if k == 0]
     shift, refs = 0, []
+    wait_shift, wait_refs = 0, []
     for b in parts:
         d = b["doc"].astype(np.int64)
         sums[d] += b["sums"]
@@ -292,8 +303,11 @@ def _by_slice(group: pa.Table) -> pa.Table:
         lows[d] += b["lows"].reshape(-1, LOW)
         refs.append(b["ref"].astype(np.int64) + shift)
         shift += len(b["size"])
+        wait_refs.append(b["wait_ref"].astype(np.int64) + wait_shift)
+        wait_shift += len(b["wait_hot"])
+    joined = lambda xs: small(np.concatenate(xs) if xs else np.zeros(0, np.int64))
     cat = lambda name: np.concatenate([b[name] for b in parts]) if parts else np.zeros(0, np.int64)
-    own = dump(**docs, sums=sums, plain=plain, known_tokens=known, lows=small(lows.ravel()), open=small(cat("open")), ref=small(np.concatenate(refs) if refs else np.zeros(0, np.int64)), size=small(cat("size")), low=small(cat("low")), mass=cat("mass"), dry=cat("dry"), hot=cat("hot"))
+    own = dump(**docs, sums=sums, plain=plain, known_tokens=known, lows=small(lows.ravel()), open=small(cat("open")), ref=joined(refs), size=small(cat("size")), low=small(cat("low")), mass=cat("mass"), dry=cat("dry"), hot=cat("hot"), wait_doc=small(cat("wait_doc")), wait_ref=joined(wait_refs), wait_n=small(cat("wait_n")), wait_hot=cat("wait_hot"), wait_size=small(cat("wait_size")))
     return _rows([(s, 3, own)])
 
 
@@ -324,13 +338,19 @@ def _finished(total: int, distinct: int, d: np.ndarray, hot: np.ndarray, hot_low
                 b = load(raw)
                 n = len(b["tokens"])
                 low, mass = b["low"].reshape(-1, LOW).astype(np.float64), b["mass"].copy()
+                dry = b["dry"].copy()
                 at = np.flatnonzero(b["hot"] > 0)
                 if len(at):
                     k = np.searchsorted(hot, b["hot"][at])
                     low[at], mass[at] = hot_low[k], hot_mass[k]
-                weight = np.log10(free_share(b["size"], low, mass, b["dry"], d, z)) if len(low) else np.zeros(0)
+                    dry[at] = hot_low[k].sum(axis=1) == 0
+                weight = np.log10(free_share(b["size"], low, mass, dry, d, z)) if len(low) else np.zeros(0)
                 score = b["sums"] + b["lows"].reshape(-1, LOW) @ np.log10(d)
                 score += np.bincount(b["open"].astype(np.int64), weights=weight[b["ref"].astype(np.int64)], minlength=n) if len(b["open"]) else 0
+                if len(b["wait_hot"]):
+                    of = b["wait_size"].astype(np.float64)
+                    aside = np.where(hot_low[np.searchsorted(hot, b["wait_hot"])].sum(axis=1) == 0, np.log10(of / (of + 0.5)), 0)
+                    score += np.bincount(b["wait_doc"].astype(np.int64), weights=b["wait_n"] * aside[b["wait_ref"].astype(np.int64)], minlength=n)
                 plain = b["plain"] - b["tokens"] * np.log10(z)
                 ids = pa.array(b["doc_id"], pa.int64(), mask=b["known"] == 0)
                 yield pa.RecordBatch.from_arrays([ids, pa.array(b["held"] > 0), pa.array(b["tokens"], pa.int64()), pa.array(b["known_tokens"], pa.int64()), pa.array(np.full(n, total), pa.int64()), pa.array(plain), pa.array(score)], ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
@@ -349,7 +369,7 @@ def score(docs: DataFrame, folds: int = 10, fold: int = 0) -> DataFrame:
     table = tk.staged(counted)
     total, distinct = (int(x) for x in table.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).first())
     # at most 1 / HOT_SHARE words have that share of all tokens
-    frequent = sorted((int(r[0]) % (1 << 64), int(r[1])) for r in table.select("block").mapInArrow(_frequent(max(HOT_SHARE * total, 1000)), "h long, c long").collect())
+    frequent = sorted((int(r[0]) % (1 << 64), int(r[1])) for r in table.select("block").mapInArrow(_frequent(max(HOT_SHARE * total, HOT_FLOOR)), "h long, c long").collect())
     # the end precedes nothing; the start precedes as many tokens as there are ends
     frequent = sorted((int(START) if h == int(END) else h, c) for h, c in frequent)
     hot = np.array([h for h, _ in frequent], np.uint64)
