@@ -5,7 +5,11 @@ text, so equal entities get equal surrogates everywhere (coreference), and it ke
 letters letters of the same case, separators and prefixes stay, card numbers keep a valid check digit, addresses stay
 in range, names keep gender and script. A table of the distinct entities of the whole corpus is checked: where two
 entities would share a surrogate, or a surrogate is itself an entity of the corpus, the later one is salted again,
-until all differ. Only entities salted again travel to the documents; all others are replaced in place.
+until all differ. A name grows by one family part with each salting, any other form that can be short (addresses of
+mail, phone numbers, secrets) by one character with each salting from GROWS on, so no corpus uses up its surrogates;
+internet addresses, cards and access keys keep their length, and settle while their entities leave half of the 4e9
+addresses (1e14 cards, 1e16 keys) free. Only entities salted again travel to the documents; all others are replaced
+in place.
 
 Defined cases: null texts stay null with no entities; empty and clean texts are unchanged; repeated rows get equal
 results; an empty table stays empty.
@@ -40,7 +44,8 @@ WITHOUT_SIGN = "|".join(v for k, v in KINDS.items() if k != "email")
 PATTERN = "|".join(KINDS.values())
 _FORMS = {"secret": "^(?:token|password) ?=", "email": "@", "phone": r"^\+", "ip": r"^\d{1,3}\.\d", "card": r"^[\d -]+$", "key": "^AKIA", "name": " "}
 LOWER, UPPER, DIGITS = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
-MAX_ROUNDS = 12
+#: Salting from which on a surrogate gets longer than its entity.
+GROWS = 3
 
 
 def kind_of(entity: Column) -> Column:
@@ -81,11 +86,16 @@ def _name(entity: Column, digest: Column, attempt: Column) -> Column:
     for gender in (FEMALE, MALE):
         for script, names in gender.items():
             pick = lambda xs, at: F.array(*map(F.lit, xs))[F.pmod(_byte(digest, F.lit(at)), F.lit(len(xs)))]
-            second = F.when(attempt > 0, F.concat(F.lit("-"), pick(FAMILY[script], 11), F.when(attempt > 1, F.concat(F.lit("-"), pick(FAMILY[script], 17))).otherwise(""))).otherwise("")
-            out = F.when(given.isin(names), F.concat(pick(names, 3), F.lit(" "), pick(FAMILY[script], 7), second)).otherwise(out)
+            out = F.when(given.isin(names), F.concat(pick(names, 3), F.lit(" "), pick(FAMILY[script], 7), _more(digest, attempt, [f"-{x}" for x in FAMILY[script]]))).otherwise(out)
     return out
 
 
+def _more(digest: Column, n: Column, choices: list[str]) -> Column:
+    """n of the choices, each drawn by a digest of its own."""
+    one = lambda i: F.array(*map(F.lit, choices))[F.pmod(_byte(F.sha2(F.concat(digest, i.cast("string")), 256), F.lit(0)), F.lit(len(choices)))]
+    return F.when(n > 0, F.array_join(F.transform(F.sequence(F.lit(1), F.greatest(n, F.lit(1))), one), "")).otherwise("")
+
+
 def surrogate(entity: Column, key: str, attempt: Column) -> Column:
     kind = kind_of(entity)
     # a secret's prefix is not part of what it is
@@ -95,14 +105,17 @@ def surrogate(entity: Column, key: str, attempt: Column) -> Column:
     email = F.concat(_reformatted(F.substring(entity, F.lit(1), F.length(entity) - tail), digest, 0), F.right(entity, tail))
     lead = F.length(F.regexp_extract(entity, r"^\w+ ?= ?\"?", 0))
     code = F.length(F.regexp_extract(entity, r"^\+\d{1,3}(?=[ .(-])|^\+\d", 0))
+    longer = attempt - (GROWS - 1)
+    hexadecimal = entity.rlike("= ?\"?[0-9a-f]+$")
+    secret = F.when(hexadecimal, _reformatted(entity, digest, lead, "abcdef")).otherwise(_reformatted(entity, digest, lead))
     return (
-        F.when(kind == "email", email)
-        .when(kind == "phone", _reformatted(entity, digest, code))
+        F.when(kind == "email", F.concat(_more(digest, longer, list(LOWER)), email))
+        .when(kind == "phone", F.concat(_reformatted(entity, digest, code), _more(digest, longer, list(DIGITS))))
         .when(kind == "ip", octets)
         .when(kind == "card", _checked_card(_reformatted(entity, digest, 1)))
         .when(kind == "key", _reformatted(entity, digest, 4))
         .when(kind == "name", _name(entity, digest, attempt))
-        .otherwise(F.when(entity.rlike("= ?\"?[0-9a-f]+$"), _reformatted(entity, digest, lead, "abcdef")).otherwise(_reformatted(entity, digest, lead)))
+        .otherwise(F.concat(secret, _more(digest, longer, list(DIGITS))))
     )
 
 
@@ -124,19 +137,16 @@ def resalted(entities: DataFrame, key: str) -> DataFrame:
     and salts the rest again.
     """
     now = tk.staged(entities.withColumn("attempt", F.lit(0)))
-    for _ in range(MAX_ROUNDS):
+    while True:
         named = now.withColumn("given", surrogate(F.col("entity"), key, F.col("attempt")))
         shared = named.groupBy("given").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("attempt", "entity")).alias("first"))
         taken = shared.join(now.select(F.col("entity").alias("given"), F.lit(True).alias("real")), "given", "left")
         bad = taken.filter("n > 1 or real")
         if bad.isEmpty():
-            break
+            return now.filter("attempt > 0")
         again = named.join(bad.select("given", "real", F.col("first.entity").alias("keeper")), "given", "left")
         moves = F.col("keeper").isNotNull() & (F.coalesce("real", F.lit(False)) | (F.col("entity") != F.col("keeper")))
         now = tk.staged(again.select("entity", F.when(moves, F.col("attempt") + 1).otherwise(F.col("attempt")).alias("attempt")))
-    else:
-        raise ValueError("surrogates still collide: the space of a kind is too small for this corpus")
-    return now.filter("attempt > 0")
 
 
 def replaced(text: Column, entities: Column, attempts: Column | None, key: str) -> Column:
@@ -154,9 +164,10 @@ def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1", keep: tuple[str,
     again = resalted(entity_table(docs), key)
     attempts = None
     if not again.isEmpty():
-        here = docs.select("doc_id", F.explode(F.array_distinct(found_in(F.col("text")))).alias("entity")).join(again, "entity")
-        by_doc = here.groupBy("doc_id").agg(F.map_from_entries(F.collect_set(F.struct("entity", "attempt"))).alias("attempts"))
-        docs, attempts = docs.join(by_doc, "doc_id", "left"), F.col("attempts")
+        docs = docs.withColumn("_same", F.sha2("text", 256))  # rows without doc_id get their attempts too
+        here = docs.select("_same", F.explode(F.array_distinct(found_in(F.col("text")))).alias("entity")).join(again, "entity")
+        by_text = here.groupBy("_same").agg(F.map_from_entries(F.collect_set(F.struct("entity", "attempt"))).alias("attempts"))
+        docs, attempts = docs.join(by_text, "_same", "left"), F.col("attempts")
     told = docs.withColumn("entities", found_in(F.col("text")))  # a column of its own: the texts are searched once
     n = F.size("entities").cast("long")
     return told.select("doc_id", replaced(F.col("text"), F.col("entities"), attempts, key).alias("text"), n.alias("n_entities"), (n > 0).alias("changed"), *[F.col(f"_k{i}").alias(c) for i, c in enumerate(keep)])

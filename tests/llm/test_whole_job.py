@@ -9,7 +9,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 
-from schemahist.llm import katz
+from schemahist.llm import katz, pii
 
 
 @pytest.mark.parametrize("floor", [20, 10**9])
@@ -50,3 +50,18 @@ def test_hot_words_with_frequent_successors_only(spark, monkeypatch, floor):
         pairs = [(a, b) for a, b in zip(["\1", *w], w)]
         want = sum(math.log10(p(a, b) if a in bi else (uni[b] + 0.1) / z) for a, b in pairs)
         assert math.isclose(got[i], want, rel_tol=1e-6)
+
+
+def test_surrogates_of_many_names(spark, monkeypatch):
+    """More names than three family names can tell apart, and mail addresses that have no letters to exchange."""
+    monkeypatch.setattr(pii, "FAMILY", {k: v[:2] for k, v in pii.FAMILY.items()})  # 6 * 2 ** 3 names of the old form
+    names = [f"Анна {a}{b}{c}" for a in "АБВГД" for b in "аеиоу" for c in ("рк", "лм", "нт")]
+    mails = ["_@-.com", "%@-.com", "_@%.com", *(f"{a}@{b}.de" for a in "0123456789" for b in "0123456789")]
+    found = [*names, *(m for m in mails if "%." not in m)]
+    got = {r.doc_id: r for r in pii.pseudonymise(spark.createDataFrame(list(enumerate(found)), "doc_id long, text string")).collect()}
+    out = [got[i].text for i in range(len(found))]
+    nameless = pii.pseudonymise(spark.createDataFrame([(None, t) for t in found], "doc_id long, text string")).collect()
+    assert sorted(r.text for r in nameless) == sorted(out)
+    assert all(r.n_entities == 1 and r.changed for r in got.values())
+    assert len(set(out)) == len(found) and not set(out) & set(found)
+    assert all(x.split(" ")[0] in pii.FEMALE["cyrillic"] for x in out[: len(names)]) and all(x.endswith(y[-3:]) and "@" in x for x, y in zip(out[len(names) :], found[len(names) :]))
