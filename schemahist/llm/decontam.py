@@ -152,7 +152,8 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
     """doc_id, n_words, runs (hit words as disjoint [s, e) word ranges), items; with_text adds the text less the hit runs.
     keep: further columns of docs to carry along.
 
-    One pass over the documents for each block of items; documents are never shuffled unless there are several blocks.
+    One pass over the documents for each block of items. With several blocks the documents are staged once with a number
+    for each row, by which what the passes find is put together; only then are documents shuffled.
     """
     tk.bounded_batches(docs.sparkSession)
     keep = tuple(c for c in keep if c not in OWN)
@@ -160,7 +161,9 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
     kept = [f"_k{i}" for i in range(len(keep))]
     blocks = _blocks(tk.sequential_columns(benchmark, {"item_id": "string", "text": "string"}))
     cut_here = with_text and len(blocks) == 1
-    # with several blocks the documents are joined once more at the end, and bring the further columns then
+    if len(blocks) > 1:
+        docs = tk.staged(docs.withColumn("_row", F.monotonically_increasing_id()))
+    # with several blocks the documents are joined once more at the end, and bring id and further columns then
     kept_here = kept if len(blocks) == 1 else []
     schema = OUT + (", clean_text string" if cut_here else "") + "".join(f", {c} {docs.schema[c].dataType.simpleString()}" for c in kept_here)
 
@@ -195,16 +198,19 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
 
         return run
 
-    parts = [docs.mapInArrow(scan(items), schema) for items in blocks]
-    if len(parts) == 1:
-        return parts[0].withColumnsRenamed(dict(zip(kept, keep)))
+    if len(blocks) == 1:
+        return docs.mapInArrow(scan(blocks[0]), schema).withColumnsRenamed(dict(zip(kept, keep)))
+    numbered = docs.select(F.col("_row").alias("doc_id"), "text")
+    parts = [numbered.mapInArrow(scan(items), schema) for items in blocks]
     rows = parts[0]
     for x in parts[1:]:
         rows = rows.unionByName(x)
-    merged = rows.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.array_sort(F.flatten(F.collect_list("runs"))).alias("runs"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
+    merged = rows.withColumnRenamed("doc_id", "_row").groupBy("_row").agg(F.max("n_words").alias("n_words"), F.array_sort(F.flatten(F.collect_list("runs"))).alias("runs"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
     merged = merged.withColumn("runs", F.udf(lambda rs: _union([(r["s"], r["e"]) for r in rs]), "array<struct<s: long, e: long>>")("runs"))
-    whole = _cut_text(merged, docs) if with_text else merged
-    return whole.join(docs.select("doc_id", *kept), "doc_id").withColumnsRenamed(dict(zip(kept, keep))) if kept else whole
+    whole = docs.join(merged, "_row")
+    if with_text:
+        whole = whole.withColumn("clean_text", F.udf(_cut_text, "string")("text", "runs"))
+    return whole.select("doc_id", "n_words", "runs", "items", *["clean_text"] * with_text, *kept).withColumnsRenamed(dict(zip(kept, keep)))
 
 
 def _union(runs) -> list[tuple[int, int]]:
@@ -217,19 +223,16 @@ def _union(runs) -> list[tuple[int, int]]:
     return [(s, e) for s, e in out]
 
 
-def _cut_text(found: DataFrame, docs: DataFrame) -> DataFrame:
-    def cut(text, runs):
-        if not text or not runs:
-            return text
-        raw = np.frombuffer(text.encode(), np.uint8)
-        words, at, out = tk.Words(tk.LOWER[raw], np.array([0, len(raw)]), tk.ALNUM_WORD), 0, []
-        for r in runs:
-            out.append(raw[at : words.start[r["s"]]].tobytes())
-            at = int(words.end[r["e"] - 1])
-        return b"".join([*out, raw[at:].tobytes()]).decode()
-
-    joined = found.join(docs, "doc_id")
-    return joined.select("doc_id", "n_words", "runs", "items", F.udf(cut, "string")("text", "runs").alias("clean_text"))
+def _cut_text(text, runs):
+    """The text less the words of the runs."""
+    if not text or not runs:
+        return text
+    raw = np.frombuffer(text.encode(), np.uint8)
+    words, at, out = tk.Words(tk.LOWER[raw], np.array([0, len(raw)]), tk.ALNUM_WORD), 0, []
+    for r in runs:
+        out.append(raw[at : words.start[r["s"]]].tobytes())
+        at = int(words.end[r["e"] - 1])
+    return b"".join([*out, raw[at:].tobytes()]).decode()
 
 
 def n_hit():

@@ -9,7 +9,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 
-from schemahist.llm import katz, pii
+from schemahist.llm import decontam, katz, pii
 
 
 @pytest.mark.parametrize("floor", [20, 10**9])
@@ -65,3 +65,34 @@ def test_surrogates_of_many_names(spark, monkeypatch):
     assert all(r.n_entities == 1 and r.changed for r in got.values())
     assert len(set(out)) == len(found) and not set(out) & set(found)
     assert all(x.split(" ")[0] in pii.FEMALE["cyrillic"] for x in out[: len(names)]) and all(x.endswith(y[-3:]) and "@" in x for x, y in zip(out[len(names) :], found[len(names) :]))
+
+
+@pytest.mark.parametrize("block", [1 << 24, 60])
+def test_decontamination_keeps_every_row(spark, monkeypatch, block):
+    """Rows without doc_id and rows that share one are judged and cut one by one, however many blocks the items take."""
+    monkeypatch.setattr(decontam, "BLOCK_BYTES", block)
+    r = random.Random(11)
+    prose = lambda n: " ".join(f"v{r.randrange(300)}" for _ in range(n))
+    items = [prose(14) for _ in range(4)]
+    a, b = prose(40), prose(30)
+    rows = [
+        (None, f"{a} {items[0]} {b}"), (None, f"{items[1]} {a} {items[2]}"), (None, None), (None, a),
+        (7, f"{a} {items[3]} {items[0]} {b}"), (7, f"{items[2]} {b}"), (7, f"{items[2]} {b}"), (7, ""), (8, items[1]), (9, b),
+    ]
+    want = []
+    for n, (i, t) in enumerate(rows):
+        w, hit = (t or "").split(), set()
+        for item in items:
+            x = item.split()
+            for k in range(len(w) - 9):
+                if any(w[k : k + 10] == x[j : j + 10] for j in range(len(x) - 9)):
+                    hit |= set(range(k, k + 10))
+        named = sum(item in " ".join(w) for item in items)
+        want.append((str(i), n, " ".join(x for k, x in enumerate(w) if k not in hit), len(hit), len(w), named, len(hit) > 0.5 * len(w)))
+    docs = spark.createDataFrame([(i, t, n) for n, (i, t) in enumerate(rows)], "doc_id long, text string, place int")
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    got = decontam.decontaminate(docs, bench, keep=("place",)).collect()
+    assert sorted((str(x.doc_id), x.place, " ".join((x.text or "").split()), x.n_hit, x.n_words, len(x["items"]), x.rejected) for x in got) == sorted(want)
+    assert {x.place for x in got if x.text is None} == {2}
+    short = sorted((str(x.doc_id), x.n_hit, x.n_words) for x in decontam.digest(docs, bench).collect())
+    assert short == sorted((i, hit, n) for i, _, _, hit, n, *_ in want)
