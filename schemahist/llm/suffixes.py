@@ -165,6 +165,8 @@ def _settled(width: int, windows: bool, every: bool):
             twice = np.logical_or.reduceat(kind == MANY, starts) | (size > 1)
             key = (name[0], span[0])
             goes_on = before == key
+            # the first name of a piece may have begun in earlier pieces, whose spans went on: so do its own
+            rest = before is not None and before[0] == key[0]
             if goes_on:  # a span cut into pieces has other rows, also its first one that was held back
                 twice[0] = True
                 if first_held is not None and every:
@@ -185,7 +187,7 @@ def _settled(width: int, windows: bool, every: bool):
             heads, where, at = np.unique(name[starts], return_inverse=True, return_counts=True)
             lone = np.zeros(len(heads), bool)
             np.logical_or.at(lone, where, ~twice)
-            several = ((at > 1) & (lone | (not every)))[where] | (len(name) >= an.PIECE)
+            several = ((at > 1) & (lone | (not every)))[where] | (len(name) >= an.PIECE) | (rest & (name[starts] == name[0]))
             rep = starts[several]
             yield an.batch(name=name[rep], span=span[rep], row=row[rep], s=s[rep], n=n[rep], kind=np.where(twice[several] & every, MANY, LONE).astype(np.int32))
 

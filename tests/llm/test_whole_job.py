@@ -1,5 +1,6 @@
 """Inputs of a size or form that once got less than the whole job, against brute-force versions."""
 
+import hashlib
 import math
 import random
 import re
@@ -7,9 +8,10 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
-from schemahist.llm import decontam, katz, pii
+from schemahist.llm import anchors, decontam, katz, pii, suffixes
 
 
 @pytest.mark.parametrize("floor", [20, 10**9])
@@ -96,3 +98,43 @@ def test_decontamination_keeps_every_row(spark, monkeypatch, block):
     assert {x.place for x in got if x.text is None} == {2}
     short = sorted((str(x.doc_id), x.n_hit, x.n_words) for x in decontam.digest(docs, bench).collect())
     assert short == sorted((i, hit, n) for i, _, _, hit, n, *_ in want)
+
+
+@pytest.mark.parametrize(("every", "last"), [(True, [(50, 9)]), (True, [(50, 9), (50, 10)]), (False, [(50, 9)])])
+def test_last_piece_of_a_large_name(monkeypatch, every, last):
+    """Spans of a name that comes in pieces all go on, also those of a last piece with one span or repeated spans only."""
+    monkeypatch.setattr(anchors, "PIECE", 4)
+    rows = lambda xs: anchors.batch(name=[x for x, *_ in xs], span=[x for _, x, _ in xs], row=[x for *_, x in xs], s=[0] * len(xs), n=[1] * len(xs), kind=pa.array([suffixes.LONE] * len(xs), pa.int32()))
+    first = rows([(1, k, k) for k in range(10, 14)])
+    tail = rows([(1, span, row) for span, row in last])
+    out = [b for b in suffixes._settled(60, False, every)(iter([first, tail, rows([(2, 70, 3)])]))]
+    spans = {(n, s) for b in out for n, s, k in zip(b.column("name").to_pylist(), b.column("span").to_pylist(), b.column("kind").to_pylist()) if k != suffixes.DONE}
+    assert spans == {(1, k) for k in (10, 11, 12, 13, 50)}
+
+
+@pytest.mark.parametrize("mode", ["every", "later"])
+@pytest.mark.parametrize("piece", [1, 3, 4, 7])
+def test_suffix_dedup_in_pieces(spark, monkeypatch, piece, mode, width=60):
+    """One hot passage with differing surroundings in many documents, its name cut into pieces of a few rows."""
+    monkeypatch.setattr(anchors, "PIECE", piece)
+    monkeypatch.setattr(suffixes, "GRAM", 20)
+    monkeypatch.setattr(suffixes, "SLICE", 400)
+    r = random.Random(8)
+    word = lambda n: "".join(r.choice("abcdefghijkl") for _ in range(n))
+    hot, wide = word(48), word(90)
+    texts = [f"{word(40)}{wide[20:20 + 40 + i % 3 * 15] if i % 4 else wide}{word(40)}" if i % 2 else f"{word(5)}{'xy' * (i % 3)}{hot}{word(60)}" for i in range(22)]
+    texts += [texts[0], texts[1], None, ""]
+    raw = {i: (t or "").encode() for i, t in enumerate(texts)}
+    places = defaultdict(list)
+    for i in sorted(raw):
+        for k in range(len(raw[i]) - width + 1):
+            places[raw[i][k : k + width]].append((i, k))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    for x in suffixes._result(docs, width, True, mode).collect():
+        b, gone = raw[x.doc_id], set()
+        for k in range(len(b) - width + 1):
+            found = places[b[k : k + width]]
+            if len(found) > 1 and (mode == "every" or found[0] != (x.doc_id, k)):
+                gone |= set(range(k, k + width))
+        kept = bytes(c for j, c in enumerate(b) if j not in gone)
+        assert (x.n_removed, x.kept_sha256) == (len(gone), hashlib.sha256(kept).hexdigest())
