@@ -138,3 +138,32 @@ def test_suffix_dedup_in_pieces(spark, monkeypatch, piece, mode, width=60):
                 gone |= set(range(k, k + width))
         kept = bytes(c for j, c in enumerate(b) if j not in gone)
         assert (x.n_removed, x.kept_sha256) == (len(gone), hashlib.sha256(kept).hexdigest())
+
+
+PHONES = ["+1 (415) 555-0199", "(415) 555-0199", "415-555-0199", "415.555.0199", "030 1234567", "(030) 1234567", "06 12 34 56 78", "0612345678", "+33 6 12 34 56 78", "+34 612 34 56 78", "+49 30 1234567", "+44 (0)20 7946 0958", "+4915112345678"]
+CARDS = ["4111111111111111", "4222222222222", "3782 822463 10005", "378282246310005", "3056-930902-5904", "6304 0000 0000 0000 000", "6304000000000000000"]
+SECRETS = ["Token: 0a1b2c3d4e5f6a7b", "PASSWORD = Abcdef0123456", "passwd:abcdefghij0123456789", 'token": "abcdefabcdef0123', 'token = "0123456789abcdef']
+PEOPLE = ["William Turner", "Marie Dubois", "Екатерина Волкова", "Jürgen Klein", "Mary Poppins"]
+CLEAN = ["2024-01-02 10:20:30", "version 1.2.3 of 100 200", "tokens are passwords", "a 555-0199 b", "in 1999 and 2000 1234", "The William said", "12,345,678.90"]
+
+
+def test_forms_of_personal_data(spark):
+    """Every form that the docstring lists is found whole and keeps its format; other numbers and words stay."""
+    found = [*PHONES, *CARDS, *SECRETS, *PEOPLE]
+    rows = list(enumerate([*(f"see {x}, then" for x in found), *CLEAN]))
+    got = {r.doc_id: r for r in pii.pseudonymise(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    shape = lambda x: re.sub(r"[A-Z]", "A", re.sub(r"[a-z]", "a", re.sub(r"\d", "0", x)))
+    for i, x in enumerate(found):
+        out = re.fullmatch("see (.*), then", got[i].text)[1]
+        assert got[i].n_entities == 1 and out != x, x
+        if x in PEOPLE:
+            assert x.split()[0] not in out.split()[1:] and x.split()[1] not in out and out.split()[0] in {n for names, _, known in pii.KNOWN if x.split()[0] in known for n in names}
+        else:
+            assert shape(out) == shape(x)
+        if x in CARDS:
+            digits = [int(c) for c in re.sub(r"\D", "", out)][::-1]
+            assert (sum(digits[::2]) + sum(sum(divmod(2 * k, 10)) for k in digits[1::2])) % 10 == 0
+        if x in SECRETS:
+            assert re.match(r"\W*\w+\W+", out)[0] == re.match(r"\W*\w+\W+", x)[0]
+    for i, x in enumerate(CLEAN, len(found)):
+        assert got[i].text == x and got[i].n_entities == 0, x
