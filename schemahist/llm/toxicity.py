@@ -1,18 +1,22 @@
 """Toxicity scores from a small convolutional network over hashed word embeddings, trained in numpy.
 
-Words are hashed into a fixed number of buckets, each with an embedding; filters of several widths slide over the
-words of the whole text, are rectified and max-pooled, and a logistic layer gives the score. One embedding channel
-starts at the shrunken log-odds of its bucket among the training rows. Because embedding and filters are linear, they
-are folded into one table of filter responses per bucket before scoring, so scoring is a lookup, a shifted sum and a
-maximum, in bounded slices.
+Words are hashed into a fixed number of buckets, each with an embedding; a word's beginnings of a few bytes have buckets
+of their own, so that inflected and compound forms not seen in training share what is known of their stem, and a word's
+embedding is the sum of its buckets'. Filters of several widths slide over the words of the whole text, are rectified and
+max-pooled, and a logistic layer gives the score. One embedding channel starts at the shrunken log-odds of its bucket
+among the training rows. Because embedding and filters are linear, they are folded into one table of filter responses per
+bucket before scoring, so scoring is a lookup for each distinct word of a slice, a shifted sum and a maximum.
 
 Training takes at most MAX_TRAIN labelled rows (a documented bound, chosen by a hash of doc_id); scoring covers all rows.
+Thresholds by language come from all labelled rows of a fold that is not trained on.
 Defined cases: null, empty and wordless texts get the score of all-zero pools; rows without label never train; when
 no row or only one class can be learnt from, the score is the smoothed share of label 1. Ties do not matter.
 """
 
 from __future__ import annotations
 
+import copy
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -21,7 +25,11 @@ from pyspark.sql import functions as F
 from schemahist.llm import textkit as tk
 
 MAX_TRAIN = 8000
-BUCKETS, DIM, FILTERS, WIDTHS = 1 << 15, 8, 8, (1, 2, 3)
+BUCKETS, DIM, FILTERS, WIDTHS = 1 << 16, 8, 8, (1, 2, 3)
+#: First bucket, number of buckets (a power of two) and bytes of each part of a word (0: the whole); shorter words lack a part.
+PARTS = ((1, 1 << 15, 0), (1 + (1 << 15), 1 << 14, 4), (1 + (1 << 15) + (1 << 14), 1 << 13, 6))
+#: Rows in which a bucket must occur for its log-odds to count half.
+SHRINK = 4
 SLICE = 512 << 10
 THRESHOLD = 0.3
 
@@ -39,14 +47,32 @@ class ConvText:
 
     @staticmethod
     def buckets(words: tk.Words) -> np.ndarray:
-        return (words.hashes() & np.uint64(BUCKETS - 1)).astype(np.int64)
+        """The buckets of each word's parts, one row for each word; 0 stands for a part that is missing."""
+        rolling, out = tk.byte_rolling(words.buf), np.zeros((len(words), len(PARTS)), np.uint16)
+        for k, (base, number, size) in enumerate(PARTS):
+            has = np.arange(len(words)) if not size else np.flatnonzero(words.end - words.start > size)
+            name = rolling.of(words.start[has], words.end[has] if not size else words.start[has] + size)
+            out[has, k] = base + (name & np.uint64(number - 1)).astype(np.int64)
+        return out
+
+    @staticmethod
+    def types(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct rows of buckets, and which of them each word is."""
+        key = ids[:, 0].astype(np.uint64)
+        for k in range(1, ids.shape[1]):
+            key = key << np.uint64(16) | ids[:, k].astype(np.uint64)
+        _, first, which = np.unique(key, return_index=True, return_inverse=True)
+        return ids[first].astype(np.int64), which
 
     def table(self) -> np.ndarray:
         """Responses of every filter part to every bucket, side by side."""
         return np.concatenate([self.emb @ k[j] for k in self.kernels for j in range(k.shape[0])], axis=1)
 
     def pools(self, table: np.ndarray, ids: np.ndarray, bounds: np.ndarray, where: bool = False):
-        """Rectified maxima of each row's filters; with where, also the word at which each maximum starts (-1: none)."""
+        """Rectified maxima of each row's filters; with where, also the word at which each maximum starts (-1: none).
+
+        table: responses of each kind of word; ids: the kind of each word.
+        """
         n = len(bounds) - 1
         pooled = np.zeros((n, self.out.size), np.float32)
         at = np.full((n, self.out.size), -1, np.int64)
@@ -74,7 +100,9 @@ class ConvText:
     def score(self, ids: np.ndarray, bounds: np.ndarray, table: np.ndarray | None = None) -> np.ndarray:
         if self.constant is not None:
             return np.full(len(bounds) - 1, self.constant)
-        pooled, _ = self.pools(self.table() if table is None else table, ids, bounds)
+        table = self.table() if table is None else table
+        own, which = self.types(ids)
+        pooled, _ = self.pools(table[own].sum(axis=1, dtype=np.float32), which, bounds)
         return 1 / (1 + np.exp(-(pooled @ self.out + self.shift).astype(np.float64).clip(-30, 30)))
 
     def train(self, ids: np.ndarray, bounds: np.ndarray, label: np.ndarray, epochs: int = 6, batch: int = 64, rate: float = 0.02, seed: int = 7) -> ConvText:
@@ -101,9 +129,10 @@ class ConvText:
                 step += 1
                 size = bounds[rows + 1] - bounds[rows]
                 own = np.concatenate([[0], np.cumsum(size)])
-                words = np.concatenate([ids[bounds[d] : bounds[d + 1]] for d in rows]) if size.sum() else np.zeros(0, np.int64)
-                used, local = np.unique(words, return_inverse=True)
-                parts = np.concatenate([self.emb[used] @ kk[j] for kk in self.kernels for j in range(kk.shape[0])], axis=1)
+                words = np.concatenate([ids[bounds[d] : bounds[d + 1]] for d in rows])
+                used, local = self.types(words)
+                known = self.emb[used].sum(axis=1)
+                parts = np.concatenate([known @ kk[j] for kk in self.kernels for j in range(kk.shape[0])], axis=1)
                 pooled, at = self.pools(parts, local, own, where=True)
                 p = 1 / (1 + np.exp(-(pooled @ self.out + self.shift)))
                 err = ((p - label[rows]) / len(rows)).astype(np.float32)
@@ -120,13 +149,13 @@ class ConvText:
                         for j in range(w):
                             fits = pos + j < last[pos]
                             word = local[pos[fits] + j]
-                            g_k[j, :, c] += g[fits] @ self.emb[used[word]]
+                            g_k[j, :, c] += g[fits] @ known[word]
                             np.add.at(g_emb, word, g[fits, None] * self.kernels[f][j, :, c][None, :])
                     self.kernels[f] = adam(f"k{f}", self.kernels[f], g_k + 1e-4 * self.kernels[f])
                     self.bias[f] = adam(f"b{f}", self.bias[f], g_b)
                 self.out = adam("out", self.out, pooled.T @ err + 1e-4 * self.out)
                 self.shift = adam("shift", self.shift, np.float32(err.sum()))
-                self.emb[used] -= rate * 5 * g_emb
+                np.subtract.at(self.emb, used, rate * 5 * g_emb[:, None, :] * (used > 0)[:, :, None])
         return self
 
     def _initialise(self, ids: np.ndarray, bounds: np.ndarray, label: np.ndarray) -> None:
@@ -137,8 +166,9 @@ class ConvText:
             all_[own] += 1
             bad[own] += hit
         share = label.mean()
-        odds = np.log((bad + share) / (all_ - bad + 1 - share) * (1 - share) / share) * all_ / (all_ + 4)
+        odds = np.log((bad + share) / (all_ - bad + 1 - share) * (1 - share) / share) * all_ / (all_ + SHRINK)
         self.emb[:, 0] = np.maximum(odds, 0)
+        self.emb[0] = 0
         for k, b in zip(self.kernels, self.bias):
             k[:, :, 0] = 0
             k[:, 0, 0] = 1 / k.shape[0]
@@ -169,21 +199,32 @@ def fit(docs: DataFrame, labels: DataFrame, held_out=in_fold, most: int = MAX_TR
             yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array([ids[a:b].tobytes() for a, b in zip(words.row, words.row[1:])], pa.binary())], ["doc_id", "toxic", "ids"])
 
     found = sorted((r[0], r[1], bytes(r[2])) for r in rows.mapInArrow(encode, "doc_id long, toxic int, ids binary").collect())
-    bounds = np.concatenate(([0], np.cumsum([len(x[2]) // 2 for x in found]))).astype(np.int64)
-    flat = np.frombuffer(b"".join(x[2] for x in found), "<u2")
+    flat = np.frombuffer(b"".join(x[2] for x in found), "<u2").reshape(-1, len(PARTS))
+    bounds = np.concatenate(([0], np.cumsum([len(x[2]) // (2 * len(PARTS)) for x in found]))).astype(np.int64)
     return ConvText().train(flat, bounds, np.array([x[1] for x in found], np.float32))
 
 
-def scored(docs: DataFrame, model: ConvText, keep: tuple[str, ...] = ()) -> DataFrame:
+class Prepared:
+    """A trained network on its way to the workers: its folded table is broadcast once (4 bytes for each of BUCKETS x 48)."""
+
+    def __init__(self, packed):
+        self.packed = packed
+
+
+def prepared(model: ConvText, spark) -> Prepared:
+    table, small = model.table(), copy.copy(model)
+    small.emb = small.emb[:0]  # the table stands for it
+    return Prepared(spark.sparkContext.broadcast((small, table)))
+
+
+def scored(docs: DataFrame, model: ConvText | Prepared, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, score, and the columns of keep, of every row."""
     tk.bounded_batches(docs.sparkSession)
     schema = {"doc_id": "long", "text": "string"}
     docs = docs.select(*[docs[c].cast(t).alias(c) for c, t in schema.items()], *[docs[c] for c in keep if c not in schema and c != "score"])
     kept = [c for c in keep if c not in ("doc_id", "score")]
     out = "doc_id long, score double" + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in kept)
-    table, small = model.table(), model
-    small.emb = small.emb[:0]  # the table stands for it from here on
-    packed = docs.sparkSession.sparkContext.broadcast((small, table))
+    packed = (model if isinstance(model, Prepared) else prepared(model, docs.sparkSession)).packed
 
     def run(batches):
         net, responses = packed.value
@@ -196,25 +237,59 @@ def scored(docs: DataFrame, model: ConvText, keep: tuple[str, ...] = ()) -> Data
     return docs.mapInArrow(run, out)
 
 
-def language_thresholds(scores: DataFrame, labels: DataFrame, precision: float = 0.9, floor: float = THRESHOLD) -> dict[str, float]:
-    """For each language the lowest threshold, of a grid from floor up, at which training rows reach the precision.
+def calibrating(doc_id):
+    """The fold whose labels set thresholds: neither trained on nor held out."""
+    return F.coalesce(F.crc32(doc_id.cast("string")) % 8 == 3, F.lit(False))
 
-    scores: doc_id, lang, score. A language without enough labelled rows takes the threshold of all languages.
+
+def reserved(doc_id):
+    """Rows that are never trained on: the held-out fold and the one that calibrates."""
+    return in_fold(doc_id) | calibrating(doc_id)
+
+
+def calibration_scores(docs: DataFrame, labels: DataFrame, model: ConvText) -> DataFrame:
+    """doc_id, lang, score of every labelled row of the calibrating fold, which the model has not seen."""
+    lang = docs["lang"].cast("string") if "lang" in docs.columns else F.lit(None).cast("string")
+    rows = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"), lang.alias("lang"))
+    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "toxic").filter("toxic is not null").select("doc_id").distinct()
+    return scored(rows.filter(calibrating(F.col("doc_id"))).join(known.filter(calibrating(F.col("doc_id"))), "doc_id", "left_semi"), model, ("lang",))
+
+
+def language_thresholds(scores: DataFrame, labels: DataFrame, floor: float = THRESHOLD, least: int = 20) -> dict[str, float]:
+    """For each language the threshold, of a grid from floor up, that balances precision and recall best (F1; ties: the lowest).
+
+    scores: doc_id, lang, score. A language with fewer labelled rows of class 1 than least takes the threshold of all
+    languages; without any such row that is floor. Counts cover all rows.
     """
     grid = [round(floor + 0.05 * i, 2) for i in range(int((0.95 - floor) / 0.05) + 1)]
-    rows = scores.join(labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").alias("toxic")).filter("toxic is not null").distinct(), "doc_id")
+    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).filter("toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
+    rows = scores.select("doc_id", "lang", "score").join(known, "doc_id")
     sums = [F.sum(F.when(F.col("score") >= g, c)).alias(f"{n}{i}") for i, g in enumerate(grid) for n, c in (("hit", F.col("toxic")), ("all", F.lit(1)))]
-    found = rows.groupBy(F.coalesce("lang", F.lit("")).alias("lang")).agg(*sums).collect()  # one row per language
+    found = rows.groupBy(F.coalesce("lang", F.lit("")).alias("lang")).agg(F.sum("toxic").alias("bad"), *sums).collect()  # one row per language
+
+    def best(bad: int, counts) -> float:
+        return max(zip(grid, counts), key=lambda x: (2 * x[1][0] / (x[1][1] + bad), -x[0]))[0]
+
+    per = {r["lang"]: (r["bad"], [(r[f"hit{i}"] or 0, r[f"all{i}"] or 0) for i in range(len(grid))]) for r in found}
+    bad = sum(b for b, _ in per.values())
+    default = best(bad, [tuple(map(sum, zip(*(c[i] for _, c in per.values())))) for i in range(len(grid))]) if bad else floor
+    return {"*": default} | {lang: best(b, c) if b >= least else default for lang, (b, c) in per.items()}
 
-    def lowest(counts) -> float | None:
-        return next((g for g, (h, a) in zip(grid, counts) if a >= 5 and h >= precision * a), None)
 
-    per = {r["lang"]: [(r[f"hit{i}"] or 0, r[f"all{i}"] or 0) for i in range(len(grid))] for r in found}
-    whole = lowest([tuple(map(sum, zip(*(p[i] for p in per.values())))) for i in range(len(grid))]) if per else None
-    default = whole or floor
-    return {"*": default} | {lang: lowest(p) or default for lang, p in per.items()}
+def limit_of(limits: dict[str, float], lang):
+    """The threshold of each row's language, as a column; at most one entry for each language in limits."""
+    default = F.lit(limits["*"])
+    entries = [F.lit(x) for k, v in limits.items() if k != "*" for x in (k, v)]
+    return F.coalesce(F.create_map(*entries)[F.coalesce(lang, F.lit(""))], default) if entries else default
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    model = fit(docs, labels)
-    return scored(docs, model).select("doc_id", in_fold(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
+    """doc_id, held_out, score, predicted, lang_threshold, toxic (score at or over its language's threshold) of every row."""
+    model = fit(docs, labels, reserved)
+    lang = docs["lang"].cast("string") if "lang" in docs.columns else F.lit(None).cast("string")
+    # thresholds need the table that scoring leaves of the model
+    shared = prepared(model, docs.sparkSession)
+    limits = language_thresholds(calibration_scores(docs, labels, shared), labels)
+    rows = scored(docs.select(docs["doc_id"], docs["text"], lang.alias("lang")), shared, ("lang",))
+    limit = limit_of(limits, F.col("lang"))
+    return rows.select("doc_id", in_fold(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"), limit.alias("lang_threshold"), (F.col("score") >= limit).alias("toxic"))
