@@ -1,15 +1,19 @@
 """Similarity join of documents on word shingles by Jaccard, with a partitioned universe.
 
 Equal sets are one class from the start. The universe of shingle hashes is cut into m segments, where m depends on the
-set's size band. Sets that reach the threshold differ in at most H elements, so of m exact segments, A of them also
-indexed by their one-deletion neighbourhoods, some agree if m + A > H (pigeonhole); the allocation of (m, A) minimises a
-cost of rows and of expected false matches. Empty segments agree too easily: a band takes some segments more, so that at
-least t agree, and indexes each segment that is not empty, and every t that are, or may be by one deletion; t follows the
-logarithm of the number of documents. A set that may link into the band below is indexed there too. Candidates meet by signature, are thinned by parity sketches, whose distance never exceeds the true difference,
-and are verified exactly on their full sets.
+set's size band; a of them are also indexed by their one-deletion neighbourhoods. A set is indexed by its segments that
+are not empty. Sets that reach the threshold differ in at most H elements, and each difference can spoil one segment, or
+half of one with deletions; so a set that has more of these than H (its capacity; empty segments count nothing) shares a
+signature with every partner (pigeonhole). Sets of less capacity are cut again by another hash, in round after round,
+since one rich set of a pair is enough, and a set that stays poor is indexed by its single elements. The allocation of
+(m, a) minimises a cost of rows, of further rounds and of expected false matches. A set that may link into the band below
+is indexed there too. Groups that share a signature are named by their members, so that the many signatures of the same
+sets make one group.
 
 Links only matter up to connectivity, so no group emits all its pairs: first every member meets a leader of its group;
-then groups that still hold several components compare only members of different components, in bounded tiles.
+then, in rounds, each member of a group with several components meets its nearest one of another component by parity
+sketches, whose distance never exceeds the true difference; what rounds leave open is compared whole, in bounded tiles,
+between different components only. Every pair is verified exactly on the full sets.
 
 Defined cases: null and wordless texts have the empty set and link with nothing; texts shorter than a shingle are one
 shingle; of rows that repeat a doc_id with different words the one with the largest set stands for all; rows without
@@ -18,8 +22,7 @@ doc_id have no component; an empty table gives no rows.
 
 from __future__ import annotations
 
-from itertools import combinations
-from math import exp, factorial
+from math import erf, exp, sqrt
 
 import numpy as np
 import pyarrow as pa
@@ -30,48 +33,53 @@ from schemahist.llm import textkit as tk
 from schemahist.llm.components import components
 
 #: Ratio of size bands; not below that of the sizes of sets that may link, so these lie in one band or two next to each other.
-GROWTH = 1.25
+GROWTH = 1.6
 BLOCK = 1024
-#: Least and most bits of a sketch; in between it follows the size of the set.
-SKETCH = (256, 1 << 15)
-#: What one expected false partner of a set costs, in signature rows.
-FALSE_WEIGHT = 2.0
+#: Rows of one signature's group that are taken at once.
+PIECE = 1 << 20
+#: Least and most bits of a sketch; in between it has SPREAD bits for each element, rounded down to a power of two.
+SKETCH, SPREAD = (256, 1 << 17), 8
+#: What one expected false partner of a set costs (its sketch meets others, or its text), in signature rows, and the share of elements that other sets have too.
+FALSE_WEIGHT, COMMON = 100.0, 0.25
+#: Cuts of the universe that are tried for a set before it is indexed by its elements.
+CUTS = 8
+#: Rounds in which members meet their nearest one of another component only.
+NEAREST_ROUNDS = 2
 
 
 class Bands:
-    """Size bands and, for each, how its universe is cut: (segments, of these with deletions, empty segments taken together).
+    """Size bands and, for each, how its universe is cut: (segments, of these with deletions)."""
 
-    docs: how many sets a band may hold; with more sets, more empty segments must agree to make a signature.
-    """
-
-    def __init__(self, num: int, den: int, most: int, docs: int = 1):
-        self.num, self.den, self.docs = num, den, max(docs, 2)
+    def __init__(self, num: int, den: int, most: int):
+        self.num, self.den = num, den
         edges = [1]
         while edges[-1] <= most:
             edges.append(max(edges[-1] + 1, int(edges[-1] * GROWTH)))
         self.edges = np.array(edges)
-        self.cuts = np.array([self.allocate(i) for i in range(len(edges) - 1)]).reshape(-1, 3)
+        self.cuts = np.array([self.allocate(i) for i in range(len(edges) - 1)]).reshape(-1, 2)
 
     def difference(self, total):
         """Most elements in which two sets of so many elements together may differ."""
         return (self.den - self.num) * total // (self.den + self.num)
 
-    def allocate(self, band: int) -> tuple[int, int, int]:
-        low, top = int(self.edges[band]), int(self.edges[band + 1]) - 1
+    def allocate(self, band: int) -> tuple[int, int]:
+        top = int(self.edges[band + 1]) - 1
         h = int(self.difference(top + top * self.den // self.num))
         if h == 0:
-            return 0, 0, 1  # only equal sets link, and they are one class
+            return 0, 0  # only equal sets link, and they are one class
         options = []
-        for t in range(1, 7):
-            for a in {0, *range(1, h + 2 * t, max(1, h // 24))}:
-                # a segment with deletions counts twice, so more are needed before t surely agree
-                m = h + (2 * t - 1 if a else t) - a
-                if m < max(a, 1):
+        for m in range(max(h // 2, 1), 2 * h + 8, max(1, h // 64)):
+            size = top / m
+            void, one = exp(-size), size * exp(-size)
+            for a in sorted({0, *range(0, m + 1, max(1, m // 12)), m}):
+                capacity = m * (1 - void) + a * (1 - void - one)
+                spread = sqrt(m * void * (1 - void * (1 + size)) + a * one) + 1e-9
+                poor = (1 - erf((capacity - h - 0.5) / spread / sqrt(2))) / 2
+                if poor > 0.5:
                     continue
-                size = low / m
-                void = exp(-size) * (m + a * size)  # segments that are empty, or may be by one deletion
-                subsets = void**t / factorial(t)
-                options.append((m + a * top / m + subsets + FALSE_WEIGHT * subsets * self.docs / 10 * (void / m) ** t, m, a, t))
+                rows = m * (1 - void) + a * (size - one)
+                false = m * (exp(-size * (1 - COMMON)) - void) + a * size * (exp(-size * (1 - COMMON)) - void)
+                options.append(((rows + FALSE_WEIGHT * false) / (1 - poor), m, a))
         return min(options)[1:]
 
     def of(self, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -80,6 +88,12 @@ class Bands:
         least = -(-n * self.num // self.den)
         return band, (band > 0) & (least < self.edges[np.maximum(band, 0)])
 
+    def levels(self, n: np.ndarray):
+        """The levels at which sets are indexed (-1: not) and the most differences of pairs that must meet there."""
+        band, below = self.of(n)
+        yield band, self.difference(n + n * self.den // self.num)
+        yield np.where(below, band - 1, -1), self.difference(n + self.edges[np.maximum(band, 0)] - 1)
+
 
 def shingle_sets(buf: np.ndarray, off: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
     """Distinct shingle hashes of each row, sorted, and the bounds of the rows."""
@@ -110,9 +124,9 @@ def identities(values: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.n
 
 
 def sketches(values: np.ndarray, bounds: np.ndarray) -> list[bytes]:
-    """Parities of the counts of elements in cells, as many as the set is large (a power of two)."""
+    """Parities of the counts of elements in cells, about SPREAD times as many as the set is large (a power of two)."""
     n = np.diff(bounds)
-    bits = np.clip(1 << np.floor(np.log2(np.maximum(n, 1))).astype(np.int64), *SKETCH)
+    bits = np.clip(SPREAD << np.floor(np.log2(np.maximum(n, 1))).astype(np.int64), *SKETCH)
     base = np.concatenate(([0], np.cumsum(bits)))
     row = np.repeat(np.arange(len(n)), n)
     count = np.bincount(base[row] + (values & (bits[row] - 1).astype(np.uint64)).astype(np.int64), minlength=base[-1])
@@ -123,46 +137,43 @@ def sketches(values: np.ndarray, bounds: np.ndarray) -> list[bytes]:
 def signatures(values: np.ndarray, bounds: np.ndarray, bands: Bands) -> tuple[np.ndarray, np.ndarray]:
     """row and signature of each set, of its own band and where needed of the band below."""
     n = np.diff(bounds)
-    band, below = bands.of(n)
+    row = np.repeat(np.arange(len(n)), n)
+    mixed = tk.mix(values ^ np.uint64(0xC2B2AE3D27D4EB4F))
     rows, sigs = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)]
-    mixed, place = tk.mix(values ^ np.uint64(0xC2B2AE3D27D4EB4F)), tk.mix(values ^ np.uint64(0x165667B19E3779F9)) >> np.uint64(32)
-    for level in (band, np.where(below, band - 1, -1)):
-        cut = np.where((level >= 0)[:, None], bands.cuts[np.maximum(level, 0)], 0) if len(bands.cuts) else np.zeros((len(n), 3), np.int64)
-        base = np.concatenate(([0], np.cumsum(cut[:, 0])))
-        row = np.repeat(np.arange(len(n)), n)
-        used = cut[row, 0] > 0
-        r, v = row[used], mixed[used]
-        seg = ((place[used] * cut[r, 0].astype(np.uint64)) >> np.uint64(32)).astype(np.int64)
-        total, size = np.zeros(base[-1], np.uint64), np.bincount(base[r] + seg, minlength=base[-1])
-        np.add.at(total, base[r] + seg, v)
-        owner = np.repeat(np.arange(len(n)), cut[:, 0])
-        key = tk.mix((level[owner].astype(np.uint64) << np.uint64(32)) + (np.arange(base[-1]) - base[owner]).astype(np.uint64))
-        full = size > 0
-        rows.append(owner[full])
-        sigs.append(tk.mix(total + key)[full])
-        less = (seg < cut[r, 1]) & (size[base[r] + seg] > 1)
-        at = (base[r] + seg)[less]
-        rows.append(r[less])
-        sigs.append(tk.mix(total[at] - v[less] + key[at]))
-        empty = np.flatnonzero(~full | ((np.arange(base[-1]) - base[owner] < cut[owner, 1]) & (size == 1)))
-        for d, keys in _by_row(owner[empty], key[empty]):
-            t = int(cut[d, 2])
-            some = np.array(list(combinations(range(len(keys)), t)), np.int64).reshape(-1, t)
-            joint = np.zeros(len(some), np.uint64)
-            for k in range(t):
-                joint = tk.mix(joint + keys[some[:, k]])
-            rows.append(np.full(len(some), d))
-            sigs.append(joint)
+    for level, limit in bands.levels(n):
+        active = np.flatnonzero((n > 0) & (level >= 0) & (limit > 0))
+        for k in range(CUTS + 1):
+            if not len(active):
+                break
+            place = np.full(len(n), -1)
+            place[active] = np.arange(len(active))
+            used = place[row] >= 0
+            r, v = place[row[used]], mixed[used]
+            seed = tk.mix((level[active].astype(np.uint64) << np.uint64(32)) + np.uint64(k << 24))
+            if k == CUTS:  # single elements
+                rows.append(active[r])
+                sigs.append(tk.mix(v + seed[r]))
+                break
+            m, a = bands.cuts[level[active]].T
+            base = np.concatenate(([0], np.cumsum(m)))
+            seg = ((tk.mix(values[used] ^ tk.mix(np.uint64([0x165667B19E3779F9 + k]))) >> np.uint64(32)) * m[r].astype(np.uint64) >> np.uint64(32)).astype(np.int64)
+            at = base[r] + seg
+            total, size = np.zeros(base[-1], np.uint64), np.bincount(at, minlength=base[-1])
+            np.add.at(total, at, v)
+            owner = np.repeat(np.arange(len(active)), m)
+            number = np.arange(base[-1]) - base[owner]
+            key = tk.mix(seed[owner] + number.astype(np.uint64))
+            full = size > 0
+            rows.append(active[owner[full]])
+            sigs.append(tk.mix(total + key)[full])
+            less = (seg < a[r]) & (size[at] > 1)
+            rows.append(active[r[less]])
+            sigs.append(tk.mix(total[at[less]] - v[less] + key[at[less]]))
+            capacity = np.bincount(owner, full.astype(np.int64) + ((number < a[owner]) & (size > 1)), len(active))
+            active = active[capacity <= limit[active]]
     return np.concatenate(rows), np.concatenate(sigs).view(np.int64)
 
 
-def _by_row(row: np.ndarray, keys: np.ndarray):
-    """Each row and its keys; rows are sorted."""
-    at = np.flatnonzero(np.diff(row, prepend=-1))
-    for a, b in zip(at.tolist(), [*at[1:].tolist(), len(row)]):
-        yield row[a], keys[a:b]
-
-
 def outlined(docs: DataFrame, size: int) -> DataFrame:
     """doc_id, n, f1, f2, h (hash of the text), sketch of every row."""
 
@@ -175,7 +186,7 @@ def outlined(docs: DataFrame, size: int) -> DataFrame:
     return docs.withColumn("h", F.xxhash64("text")).mapInArrow(run, "doc_id long, n long, f1 long, f2 long, h long, sketch binary")
 
 
-SIGNED = "sig long, cls long, n int"
+SIGNED, GROUPED = "sig long, cls long, n int", "gid long, cls long, n int, leader long"
 
 
 def signed(size: int, bands: Bands):
@@ -196,12 +207,16 @@ def _sized(n1, n2, num: int, den: int):
 
 
 def _shared(num: int, den: int):
-    """Distinct rows whose signature has another class, each with a leader: the first member of its group, or the next,
-    whose size fits (null for leaders themselves). The input is sorted by sig and cls."""
+    """gid, cls, n, leader: distinct members of signatures that several classes have. gid tells the set of members, or is
+    the signature of a group that comes in pieces; the leader is the first member of the group, or the next, whose size
+    fits (null for leaders themselves). The input is sorted by sig and cls."""
 
     def run(batches):
-        for table, starts in tk.grouped(batches, 1, limit=1 << 20):
+        cut = None  # signature, first member and its size of a group whose earlier pieces went on
+        for table, starts in tk.grouped(batches, 1, limit=PIECE):
             sig, cls, n = (table.column(k).to_numpy() for k in (0, 1, 2))
+            goes_on = cut is not None and cut[0] == sig[0]
+            whole = not (len(starts) == 1 and len(sig) >= PIECE)
             new = np.ones(len(sig), bool)
             new[1:] = (sig[1:] != sig[:-1]) | (cls[1:] != cls[:-1])
             if not new.all():
@@ -209,22 +224,37 @@ def _shared(num: int, den: int):
                 sig, cls, n = sig[new], cls[new], n[new]
             ends = np.append(starts[1:], len(sig))
             size = ends - starts
-            keep = np.repeat(size > 1, size)
+            gid = tk.mix(np.add.reduceat(tk.mix(cls.view(np.uint64)), starts) + size.astype(np.uint64)).view(np.int64)
+            alone = size > 1
+            if goes_on or not whole:  # pieces keep the signature, and also a lone last row
+                gid[0], alone[0] = sig[0], True
+            first = np.zeros(len(gid), bool)
+            first[np.unique(gid, return_index=True)[1]] = True
+            alone &= first
+            keep = np.repeat(alone, size)
             lead = np.full(len(sig), -1)
             # most groups are pairs
             two = starts[size == 2]
             lead[two[_sized(n[two], n[two + 1], num, den)] + 1] = 0
             lead[lead == 0] = np.flatnonzero(lead == 0) - 1
-            for a, b in zip(starts[size > 2].tolist(), ends[size > 2].tolist()):
+            several = alone & (size > 2)
+            for a, b in zip(starts[several].tolist(), ends[several].tolist()):
                 rest = np.arange(a, b)
                 while len(rest) > 1:
-                    first, rest = rest[0], rest[1:]
-                    fit = _sized(n[first], n[rest], num, den)
-                    lead[rest[fit]] = first
+                    one, rest = rest[0], rest[1:]
+                    fit = _sized(n[one], n[rest], num, den)
+                    lead[rest[fit]] = one
                     rest = rest[~fit]
+            leader = np.where(lead >= 0, cls[lead], -1)
+            has = lead >= 0
+            if goes_on:
+                own = np.arange(ends[0])
+                fit = own[_sized(cut[2], n[own], num, den) & (cls[own] != cut[1])]
+                leader[fit], has[fit] = cut[1], True
+            if not whole and not goes_on:
+                cut = (sig[0], cls[0], n[0])
             if keep.any():
-                at = lead[keep]
-                yield pa.RecordBatch.from_arrays([pa.array(sig[keep]), pa.array(cls[keep]), pa.array(n[keep]), pa.array(cls[np.maximum(at, 0)], pa.int64(), mask=at < 0)], ["sig", "cls", "n", "leader"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(gid, size)[keep]), pa.array(cls[keep]), pa.array(n[keep]), pa.array(leader[keep], mask=~has[keep])], ["gid", "cls", "n", "leader"])
 
     return run
 
@@ -234,26 +264,49 @@ def folded(sketch: bytes, size: int) -> np.ndarray:
     return np.bitwise_xor.reduce(np.frombuffer(sketch, np.uint64).reshape(-1, size // 8), axis=0)
 
 
-def _crossing(num: int, den: int):
-    """Pairs of a tile in different components whose sizes and sketches, folded to the tile's smallest, allow a link."""
+def _crossing(num: int, den: int, nearest: bool):
+    """member, leader, far: pairs of a tile in different components whose sizes and sketches allow a link; with nearest,
+    for each member only its nearest one."""
 
     def run(batches):
         bands = Bands(num, den, 1)
         for table, starts in tk.grouped(batches, 3):
             sketch = table.column("sketch").to_pylist()
+            width = np.array([len(x) for x in sketch])
             cls, n, comp, block, low, high = (table.column(c).to_numpy() for c in ("cls", "n", "comp", "block", "low", "high"))
             out = []
             for a, b in zip(starts.tolist(), [*starts[1:].tolist(), table.num_rows]):
-                least = min(map(len, sketch[a:b]))
-                fold = np.stack([folded(x, least) for x in sketch[a:b]])
-                for i in range(a, b - 1):
-                    j = np.arange(i + 1, b)
+                if (comp[a:b] == comp[a]).all():
+                    continue
+                place = np.zeros(b - a, np.int64)  # of a member in the stack of its width
+                stacks = {}
+                for w in np.unique(width[a:b]).tolist():
+                    own = np.flatnonzero(width[a:b] == w)
+                    place[own] = np.arange(len(own))
+                    stacks[w] = np.frombuffer(b"".join([sketch[a + k] for k in own.tolist()]), np.uint64).reshape(len(own), -1)
+                for i in range(a, b):
+                    j = np.arange(a if nearest else i + 1, b)
                     j = j[(comp[j] != comp[i]) & ((block[j] != block[i]) | (low[a] == high[a])) & _sized(n[i], n[j], num, den)]
-                    j = j[np.bitwise_count(fold[i - a] ^ fold[j - a]).sum(axis=1, dtype=np.int64) <= bands.difference(n[i] + n[j])]
-                    if len(j):
-                        out.append((np.maximum(cls[i], cls[j]), np.minimum(cls[i], cls[j])))
+                    if not len(j):
+                        continue
+                    far = np.zeros(len(j), np.int64)
+                    for w, stack in stacks.items():
+                        at = np.flatnonzero(width[j] == w)
+                        if not len(at):
+                            continue
+                        x, y = folded(sketch[i], min(w, len(sketch[i]))), stack[place[j[at] - a]]
+                        if y.shape[1] > len(x):  # the larger sketch is folded to the smaller
+                            y = np.bitwise_xor.reduce(y.reshape(len(at), -1, len(x)), axis=1)
+                        far[at] = np.bitwise_count(x ^ y).sum(axis=1, dtype=np.int64)
+                    fit = far <= bands.difference(n[i] + n[j])
+                    j, far = j[fit], far[fit]
+                    if len(j) and nearest:
+                        best = np.lexsort((cls[j], far))[:1]
+                        out.append((np.array([cls[i]]), cls[j[best]], far[best]))
+                    elif len(j):
+                        out.append((np.maximum(cls[i], cls[j]), np.minimum(cls[i], cls[j]), far))
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x), pa.int64()) for x in zip(*out)], ["member", "leader"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x), pa.int64()) for x in zip(*out)], ["member", "leader", "far"])
 
     return run
 
@@ -288,15 +341,18 @@ def close(pairs: DataFrame, told: DataFrame, num: int, den: int) -> DataFrame:
     return rows.mapInArrow(run, "member long, leader long, far long")
 
 
-def verified(pairs: DataFrame, sets: DataFrame, size: int, num: int, den: int) -> DataFrame:
-    """The pairs (member, leader) that link, by their full sets; sets: cls, text.
+def verified(pairs: DataFrame, info: DataFrame, texts: DataFrame, size: int, num: int, den: int) -> DataFrame:
+    """The pairs (member, leader) that link, by their full sets; info: cls, h; texts: cls, h, text, repeats included.
 
-    Each member's text goes to its leader; a leader with many members is copied to each of their blocks.
+    Each member's text goes to its leader; a leader with many members is copied to each of their blocks. Only texts that are
+    likely to be asked for are shuffled.
     """
     crowd = pairs.groupBy("leader").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
     members = pairs.join(crowd, "leader").select("leader", F.pmod(F.xxhash64("member"), F.col("blocks")).cast("int").alias("block"), F.col("member").alias("cls"), F.lit(1).alias("role"))
     leaders = crowd.select("leader", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.col("leader").alias("cls"), F.lit(0).alias("role"))
-    rows = members.unionByName(leaders).join(sets, "cls").select("leader", "block", "role", "cls", "text")
+    asked = members.unionByName(leaders).join(info.select("cls", "h"), "cls")
+    some = tk.parted(texts, "cls", asked.select("cls").distinct())[1]
+    rows = asked.join(some, ["cls", "h"]).select("leader", "block", "role", "cls", "text")
     rows = rows.repartition("leader", "block").sortWithinPartitions("leader", "block", "role", "cls")
 
     def run(batches):
@@ -319,12 +375,33 @@ def verified(pairs: DataFrame, sets: DataFrame, size: int, num: int, den: int) -
     return rows.mapInArrow(run, "member long, leader long")
 
 
+def nearest_of(pairs: DataFrame) -> DataFrame:
+    """Each member with its nearest leader; pairs: member, leader, far."""
+    return pairs.groupBy("member").agg(F.min_by("leader", F.struct("far", "leader")).alias("leader")).select("member", "leader")
+
+
+def regrouped(met: DataFrame) -> DataFrame:
+    """gid, cls, n of groups that have lost members: those that are left with the same ones become one group, and those left
+    with a single one go. Where names of different groups meet by chance, their members meet too, and nothing is lost."""
+    named = met.groupBy("gid").agg(F.bit_xor(F.xxhash64("cls")).alias("x"), F.count(F.lit(1)).alias("g")).filter("g > 1").select("gid", F.xxhash64("x", "g").alias("name"))
+    return met.join(named, "gid").groupBy(F.col("name").alias("gid"), "cls").agg(F.min("n").alias("n"))
+
+
+def open_tiles(met: DataFrame, comps: DataFrame, info: DataFrame) -> DataFrame:
+    """gid, low, high, block, cls, n, comp, sketch: the members of groups that still hold several components, so that every
+    two blocks of a group meet in one tile."""
+    placed = met.select("gid", "cls", "n").join(comps.withColumnRenamed("a", "cls"), "cls", "left").withColumn("comp", F.coalesce("component", "cls")).drop("component")
+    open_ = placed.groupBy("gid").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.count(F.lit(1)).alias("g")).filter("c1 <> c2").select("gid", F.ceil(F.col("g") / BLOCK).cast("int").alias("blocks"))
+    dealt = placed.join(open_, "gid").join(info.select("cls", "sketch"), "cls").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    tiles = dealt.select("gid", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "cls", "n", "comp", "sketch")
+    return tiles.repartition("gid", "low", "high").sortWithinPartitions("gid", "low", "high", "cls")
+
+
 def join(docs: DataFrame, size: int = 3, num: int = 90, den: int = 100) -> DataFrame:
     """doc_id, n_shingles, component_id of every row: components of links with den * common >= num * union."""
     docs = tk.sequential_columns(docs, {"doc_id": "long", "text": "string"})
     told = tk.staged(outlined(docs, size))
-    most, count = told.agg(F.coalesce(F.max("n"), F.lit(0)), F.count(F.lit(1))).first()
-    bands = Bands(num, den, int(most), int(count))
+    bands = Bands(num, den, int(told.agg(F.coalesce(F.max("n"), F.lit(0))).first()[0]))
     sets = ["n", "f1", "f2"]
     named = told.filter("n > 0 and doc_id is not null")
     one = named.groupBy("doc_id").agg(F.max(F.struct(*sets, "h")).alias("p")).select("doc_id", "p.*")
@@ -334,28 +411,30 @@ def join(docs: DataFrame, size: int = 3, num: int = 90, den: int = 100) -> DataF
     clear, likely = tk.parted(docs.filter("doc_id is not null"), "doc_id", spare.select("doc_id").distinct(), signed(size, bands), SIGNED)
     settled = likely.withColumn("h", F.xxhash64("text")).join(spare, ["doc_id", "h"], "left_anti").select("doc_id", "text")
     sig = clear.unionByName(settled.mapInArrow(signed(size, bands), SIGNED))
-    met = tk.staged(sig.repartition("sig").sortWithinPartitions("sig", "cls").mapInArrow(_shared(num, den), f"{SIGNED}, leader long"))
+    shared = sig.repartition("sig").sortWithinPartitions("sig", "cls").mapInArrow(_shared(num, den), GROUPED)
+    met = written = tk.staged(shared.dropDuplicates(["gid", "cls"]))
     some = classes.select("cls", "h").join(met.select("cls").distinct(), "cls", "left_semi")
     info = tk.staged(told.select(F.col("doc_id").alias("cls"), "n", "h", "sketch").join(some, ["cls", "h"], "left_semi").dropDuplicates(["cls"]))
-    texts = tk.parted(docs.select(F.col("doc_id").alias("cls"), "text", F.xxhash64("text").alias("h")), "cls", info.select("cls"))[1]
-    texts = tk.staged(texts.join(info.select("cls", "h"), ["cls", "h"], "left_semi").dropDuplicates(["cls"]).select("cls", "text"))
     led = met.filter("leader is not null").select(F.col("cls").alias("member"), "leader").distinct()
-    tried = close(led, info, num, den)
-    nearest = tk.staged(tried.groupBy("member").agg(F.min_by("leader", F.struct("far", "leader")).alias("leader")))
-    links = tk.staged(verified(nearest, texts, size, num, den))
-    comps = components(links.select(F.col("member").alias("a"), F.col("leader").alias("b")))
-
-    placed = met.drop("leader").join(comps.withColumnRenamed("a", "cls"), "cls", "left").withColumn("comp", F.coalesce("component", "cls")).drop("component")
-    open_ = placed.groupBy("sig").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.count(F.lit(1)).alias("g")).filter("c1 <> c2").select("sig", F.ceil(F.col("g") / BLOCK).cast("int").alias("blocks"))
-    dealt = placed.join(open_, "sig").join(info.select("cls", "sketch"), "cls").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    tiles = dealt.select("sig", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "cls", "n", "comp", "sketch")
-    tiles = tiles.repartition("sig", "low", "high").sortWithinPartitions("sig", "low", "high", "cls")
-    across = tiles.mapInArrow(_crossing(num, den), "member long, leader long").distinct()
-    more = tk.staged(close(across, info, num, den).select("member", "leader"))
-    if not more.isEmpty():
-        links = links.unionByName(tk.staged(verified(more, texts, size, num, den)))
-        comps = components(links.select(F.col("member").alias("a"), F.col("leader").alias("b")))
-    tk.discard(met, texts)  # all that follows reads written tables only
+    pairs = tk.staged(nearest_of(close(led, info, num, den)))
+    texts = tk.staged(tk.parted(docs.select(F.col("doc_id").alias("cls"), "text", F.xxhash64("text").alias("h")), "cls", info.select("cls"))[1])
+    tried, links, comps, last = pairs, None, None, False
+    for round_ in range(NEAREST_ROUNDS + 2):
+        found = tk.staged(verified(pairs, info, texts, size, num, den).distinct())
+        fresh = not found.isEmpty()
+        if links is None or fresh:
+            links = found if links is None else links.unionByName(found)
+            comps = components(links.select(F.col("member").alias("a"), F.col("leader").alias("b")))
+        if last:
+            break
+        last = round_ == NEAREST_ROUNDS or (round_ > 0 and not fresh)
+        across = open_tiles(met, comps, info).mapInArrow(_crossing(num, den, not last), "member long, leader long, far long")
+        across = tk.staged(across.distinct() if last else nearest_of(across))
+        if not last:  # who meets nobody of another component now never will
+            met = tk.staged(regrouped(met.join(across.select(F.col("member").alias("cls")), "cls", "left_semi")))
+        pairs = tk.staged(across.select(F.greatest("member", "leader").alias("member"), F.least("member", "leader").alias("leader")).distinct().join(tried, ["member", "leader"], "left_anti"))
+        tried = tried.unionByName(pairs)
+    tk.discard(written, texts)  # all that follows reads written tables only
     whole = classes.join(comps.withColumnRenamed("a", "cls"), "cls", "left").select("n", "f1", "f2", F.coalesce("component", "cls").alias("component_id"))
     # written first, so that the join has plain sides and a set that very many documents share can be split
     out = told.select("doc_id", *sets).join(tk.staged(whole), sets, "left")

@@ -74,11 +74,13 @@ def test_set_join(spark, docs, size, num):
     assert got == {i: (len(sets[i]), find(i)) for i in sets}
 
 
-@pytest.mark.parametrize(("num", "docs_"), [(80, 100), (80, 10**9), (90, 10**6)])
-def test_signatures_lose_no_pair(num, docs_):
-    """Sets at the threshold always share a signature, whatever the allocation."""
+@pytest.mark.parametrize(("num", "weight", "cuts"), [(80, 100.0, 8), (80, 1e4, 8), (90, 100.0, 8), (80, 100.0, 0), (80, 0.0, 1)])
+def test_signatures_lose_no_pair(monkeypatch, num, weight, cuts):
+    """Sets at the threshold always share a signature, whatever the allocation and however often the universe is cut."""
+    monkeypatch.setattr(setjoin, "FALSE_WEIGHT", weight)
+    monkeypatch.setattr(setjoin, "CUTS", cuts)
     r = np.random.default_rng(num)
-    bands = setjoin.Bands(num, 100, 2000, docs_)
+    bands = setjoin.Bands(num, 100, 2000)
     for n in [*range(5, 60), 80, 120, 200, 333, 700]:
         x = r.integers(0, 1 << 63, n).astype(np.uint64)
         keep = n - int(bands.difference(2 * n)) // 2
@@ -93,6 +95,52 @@ def test_signatures_lose_no_pair(num, docs_):
             assert set(sig[row == 0]) & set(sig[row == 1]), (n, len(other))
 
 
+@pytest.mark.parametrize("piece", [1, 2, 3, 5, 1000])
+def test_groups_in_pieces_keep_every_member(monkeypatch, piece):
+    """No member of a signature is lost where its group is cut, and every piece meets the first leader."""
+    monkeypatch.setattr(setjoin, "PIECE", piece)
+    rows = [(1, k, 10) for k in range(7)] + [(2, 3, 10)] + [(3, k, 10) for k in (1, 1, 4)] + [(4, k, 10) for k in range(20, 25)]
+    batches = [setjoin.pa.RecordBatch.from_arrays([setjoin.pa.array([x[k] for x in rows[i : i + 2]], t) for k, t in enumerate((setjoin.pa.int64(), setjoin.pa.int64(), setjoin.pa.int32()))], ["sig", "cls", "n"]) for i in range(0, len(rows), 2)]
+    groups = defaultdict(set)
+    leaders = defaultdict(set)
+    for b in setjoin._shared(80, 100)(iter(batches)):
+        for gid, cls, _, leader in zip(*(b.column(k).to_pylist() for k in range(4))):
+            groups[gid].add(cls)
+            leaders[gid].add((cls, leader))
+    assert {frozenset(range(7)), frozenset({1, 4}), frozenset(range(20, 25))} <= {frozenset(g) for g in groups.values()}
+    for first, members in ((0, range(7)), (1, (1, 4)), (20, range(20, 25))):
+        whole = next(g for g, m in groups.items() if m == set(members))
+        assert {(m, first) for m in members if m != first} <= leaders[whole]
+
+
+@pytest.mark.parametrize(("rounds", "block"), [(0, 4), (1, 1024), (2, 3)])
+def test_rounds_leave_no_link(spark, monkeypatch, rounds, block, size=5, num=80):
+    """A cluster whose members link in chains around the threshold, however many rounds go before the whole comparison."""
+    monkeypatch.setattr(setjoin, "NEAREST_ROUNDS", rounds)
+    monkeypatch.setattr(setjoin, "BLOCK", block)
+    r = random.Random(rounds)
+    words = prose(r, 120).split()
+    texts = []
+    for i in range(60):
+        words[r.randrange(len(words))] = f"n{i}"
+        own = list(words)
+        for _ in range(r.randrange(3)):
+            own[r.randrange(len(own))] = f"o{r.randrange(9)}"
+        texts.append(" ".join(own))
+    sets = [shingles(t, size) for t in texts]
+    parent = list(range(len(texts)))
+
+    def find(x):
+        return x if parent[x] == x else find(parent[x])
+
+    for a, b in combinations(range(len(texts)), 2):
+        if 100 * len(sets[a] & sets[b]) >= num * len(sets[a] | sets[b]):
+            x, y = sorted((find(a), find(b)))
+            parent[y] = x
+    got = {x.doc_id: x.component_id for x in setjoin.join(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), size, num).collect()}
+    assert got == {i: find(i) for i in range(len(texts))} and 1 < len(set(got.values())) < 40
+
+
 def test_sketches_never_exceed_the_difference():
     r = np.random.default_rng(1)
     x, y = (np.unique(r.integers(0, 1 << 20, n).astype(np.uint64)) for n in (900, 300))
