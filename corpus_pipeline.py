@@ -12,17 +12,12 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose score reaches their language's calibrated threshold go."""
+    """Documents whose score reaches their language's threshold, calibrated on labelled rows not trained on, go."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    model = toxicity.fit(docs, labels)
+    model = toxicity.prepared(toxicity.fit(docs, labels, toxicity.reserved), spark)
+    limits = toxicity.language_thresholds(toxicity.calibration_scores(docs, labels, model), labels)  # one for each language
     scored = toxicity.scored(docs, model, COLUMNS)
-    # the thresholds need scores alone; texts are scored again rather than written once more
-    known = tk.staged(scored.select("doc_id", "lang", "score").filter(~toxicity.in_fold(F.col("doc_id"))))
-    limits = toxicity.language_thresholds(known, labels)  # one for each language
-    default = limits.pop("*")
-    table = F.create_map(*[F.lit(x) for kv in limits.items() for x in kv]) if limits else None
-    limit = F.lit(default) if table is None else F.coalesce(table[F.coalesce("lang", F.lit(""))], F.lit(default))
-    return scored.filter(F.col("score") < limit).select(*COLUMNS)
+    return scored.filter(F.col("score") < toxicity.limit_of(limits, F.col("lang"))).select(*COLUMNS)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
