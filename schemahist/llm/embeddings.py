@@ -76,12 +76,16 @@ def cells(unit: np.ndarray, label: np.ndarray, tables: int = TABLES, probes: int
     return np.sort(out.reshape(n, -1), axis=1).view(np.int64)
 
 
-def classes(vectors: DataFrame) -> DataFrame:
-    """cls (smallest vec_id), label, v, copies of every distinct usable vector."""
+def usable():
+    """Whether a row can link: it has an id, a label and a vector of finite components that is not zero."""
     x = F.col("embedding")
     bad = F.exists(x, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf")))
-    usable = vectors.filter(F.col("vec_id").isNotNull() & F.col("label").isNotNull() & x.isNotNull() & ~F.coalesce(bad, F.lit(True)) & F.exists(x, lambda c: c != 0))
-    return usable.groupBy("label", "embedding").agg(F.min("vec_id").alias("cls"), F.count(F.lit(1)).alias("copies"))
+    return F.coalesce(F.col("vec_id").isNotNull() & F.col("label").isNotNull() & x.isNotNull() & ~F.coalesce(bad, F.lit(True)) & F.exists(x, lambda c: c != 0), F.lit(False))
+
+
+def classes(vectors: DataFrame) -> DataFrame:
+    """cls (smallest vec_id), label, embedding, copies of every distinct usable vector."""
+    return vectors.filter(usable()).groupBy("label", "embedding").agg(F.min("vec_id").alias("cls"), F.count(F.lit(1)).alias("copies"))
 
 
 def _assigned(batches):
@@ -94,7 +98,7 @@ def _assigned(batches):
             unit = v / np.sqrt((v * v).sum(axis=1, keepdims=True))
             own = cells(unit, np.array(d["label"], np.int64)[pick])
             take = pa.array(pick)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), pa.array([x.tobytes() for x in unit], pa.binary()), pa.array([x.tobytes() for x in own], pa.binary()), pa.array(list(own), pa.list_(pa.int64())), batch.column(3).take(take)], ["cls", "unit", "all_cells", "cell", "copies"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), pa.array([x.tobytes() for x in unit], pa.binary()), pa.array(list(own), pa.list_(pa.int64())), batch.column(3).take(take)], ["cls", "unit", "cells", "copies"])
 
 
 def grouped(batches, keys: int):
@@ -130,13 +134,13 @@ def _compared(threshold: float):
             col = {n: table.column(n).combine_chunks() for n in table.column_names}
             cell, one, two, side = (col[n].to_numpy(zero_copy_only=False) for n in ("cell", "low", "high", "block"))
             cls, copies = col["cls"].to_numpy(), col["copies"].to_numpy()
-            unit, lists = col["unit"].to_pylist(), col["all_cells"].to_pylist()
+            unit, lists = col["unit"].to_pylist(), col["cells"].flatten().to_numpy().reshape(table.num_rows, -1)
             out: list[tuple[np.ndarray, ...]] = []
             for a, b in zip(starts.tolist(), [*starts[1:].tolist(), table.num_rows]):
                 if b - a < 2:
                     continue
                 u = np.frombuffer(b"".join(unit[a:b]), np.float64).reshape(b - a, -1)
-                own = np.frombuffer(b"".join(lists[a:b]), np.int64).reshape(b - a, -1)
+                own = lists[a:b]
                 i, j = np.nonzero(np.triu(u @ u.T >= threshold, 1))
                 if one[a] != two[a]:  # a pair of blocks: pairs inside one block have their own tile
                     across = side[a:b][i] != side[a:b][j]
@@ -165,21 +169,27 @@ def _compared(threshold: float):
 
 
 def near_duplicates(vectors: DataFrame, threshold: float = 0.98) -> DataFrame:
-    """vec_id, n_links, component_id, kept of every row."""
-    vectors = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding"), F.col("label").cast("long").alias("label"))
+    """vec_id, n_links, component_id, kept of every row.
+
+    Cells are dealt out as pairs of ids; a vector travels only to the cells that it shares with another one.
+    """
+    kind = "float" if vectors.schema["embedding"].dataType.simpleString() == "array<float>" else "double"
+    vectors = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.transform(F.col("embedding").cast(f"array<{kind}>"), lambda c: c + F.lit(0.0).cast(kind)).alias("embedding"), F.col("label").cast("long").alias("label"))
     own = tk.staged(classes(vectors))
-    assigned = own.select("cls", "label", "embedding", "copies").mapInArrow(_assigned, "cls long, unit binary, all_cells binary, cell array<long>, copies long")
-    rows = tk.staged(assigned.withColumn("cell", F.explode(F.array_distinct("cell"))))
-    size = rows.groupBy("cell").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int"))
-    dealt = rows.join(size.select("cell", "blocks"), "cell").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    tiles = dealt.select("cell", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "cls", "unit", "all_cells", "copies")
+    assigned = tk.staged(own.select("cls", "label", "embedding", "copies").mapInArrow(_assigned, "cls long, unit binary, cells array<long>, copies long"))
+    ids = assigned.select("cls", F.explode(F.array_distinct("cells")).alias("cell"))
+    size = ids.groupBy("cell").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("cell", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    shared = ids.join(size, "cell").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
+    dealt = shared.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).join(assigned, "cls")
+    tiles = dealt.select("cell", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "cls", "unit", "cells", "copies")
     tiles = tiles.repartition("cell", "low", "high").sortWithinPartitions("cell", "low", "high")
     found = tk.staged(tiles.mapInArrow(_compared(threshold), "a long, b long, links long"))
     links = found.groupBy(F.col("a").alias("cls")).agg(F.sum("links").alias("links"))
     comps = components(found.filter("a <> b").select("a", "b"))
-    told = own.join(links, "cls", "left").join(comps.withColumnRenamed("a", "cls"), "cls", "left")
-    told = told.select("label", "embedding", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("component", "cls").alias("component_id"))
-    out = vectors.join(told, ["label", "embedding"], "left")
+    # rows find their class by two fingerprints of the vector, so that no vector is shuffled again
+    marks = [F.xxhash64(F.lit(k), "label", "embedding").alias(f"f{k}") for k in (1, 2)]
+    told = own.select("cls", "copies", *marks).join(links, "cls", "left").join(comps.withColumnRenamed("a", "cls"), "cls", "left")
+    told = told.select("f1", "f2", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("component", "cls").alias("component_id"))
+    out = vectors.select("vec_id", *[F.when(usable(), m).alias(f"f{k}") for k, m in zip((1, 2), marks)]).join(told, ["f1", "f2"], "left")
     out = out.select("vec_id", F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))

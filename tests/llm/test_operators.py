@@ -279,6 +279,32 @@ def test_embedding_links(spark):
     assert got[205].component_id == 0 and not got[205].kept and all(got[a].n_links == 0 and got[a].component_id == a for a in (200, 201, 202, 203, 204, 206, 207))
 
 
+def test_embedding_recall_on_thousands_of_links(spark, monkeypatch):
+    """Pairs at and over the threshold in clusters of many sizes, cells in blocks: nine of ten found at least, none made up."""
+    monkeypatch.setattr(embeddings, "BLOCK", 50)
+    r = np.random.default_rng(21)
+    vectors, labels = [], []
+    for c in range(60):
+        centre = r.normal(size=64)
+        for _ in range(3 + 5 * (c % 12)):
+            vectors.append((centre + r.normal(size=64) * r.uniform(0, 0.13)).astype(np.float32))
+            labels.append(c % 3)
+    v, lab = np.array(vectors, float), np.array(labels)
+    unit = v / np.sqrt((v * v).sum(axis=1, keepdims=True))
+    true = (unit @ unit.T >= 0.98) & (lab[:, None] == lab[None, :])
+    np.fill_diagonal(true, False)
+    got = embeddings.near_duplicates(spark.createDataFrame([(i, x.tolist(), k) for i, (x, k) in enumerate(zip(vectors, labels))], "vec_id long, embedding array<float>, label int")).collect()
+    links = {x.vec_id: x.n_links for x in got}
+    assert true.sum() > 10_000 and sum(links.values()) >= 0.9 * true.sum()
+    assert all(links[i] <= true[i].sum() for i in links)
+
+
+def test_vectors_with_holes_never_meet_shorter_ones(spark):
+    rows = [(1, [1.0, 2.0], 0), (2, [1.0, None, 2.0], 0), (3, [1.0, 2.0], None), (4, [0.0, -0.0, 1.0], 0), (5, [-0.0, 0.0, 1.0], 0)]
+    got = {x.vec_id: (x.n_links, x.component_id) for x in embeddings.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()}
+    assert got == {1: (0, 1), 2: (0, 2), 3: (0, 3), 4: (1, 4), 5: (1, 4)}
+
+
 def test_lattice_points_are_nearest():
     r = np.random.default_rng(8)
     y = r.normal(0, 2, (200, 8))
