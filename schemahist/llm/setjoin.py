@@ -37,8 +37,9 @@ GROWTH = 1.6
 BLOCK = 1024
 #: Rows of one signature's group that are taken at once.
 PIECE = 1 << 20
-#: Least and most bits of a sketch; in between it has SPREAD bits for each element, rounded down to a power of two.
-SKETCH, SPREAD = (256, 1 << 17), 8
+#: Least and most bits of a sketch; in between it has SPREAD bits for each element, rounded down to a power of two, or FINE
+#: where only members that may link to another component are left.
+SKETCH, SPREAD, FINE = (256, 1 << 17), 2, 16
 #: What one expected false partner of a set costs (its sketch meets others, or its text), in signature rows, and the share of elements that other sets have too.
 FALSE_WEIGHT, COMMON = 100.0, 0.25
 #: Cuts of the universe that are tried for a set before it is indexed by its elements.
@@ -123,10 +124,10 @@ def identities(values: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.n
     return out[0], out[1]
 
 
-def sketches(values: np.ndarray, bounds: np.ndarray) -> list[bytes]:
-    """Parities of the counts of elements in cells, about SPREAD times as many as the set is large (a power of two)."""
+def sketches(values: np.ndarray, bounds: np.ndarray, spread: int = SPREAD) -> list[bytes]:
+    """Parities of the counts of elements in cells, about spread times as many as the set is large (a power of two)."""
     n = np.diff(bounds)
-    bits = np.clip(SPREAD << np.floor(np.log2(np.maximum(n, 1))).astype(np.int64), *SKETCH)
+    bits = np.clip(spread << np.floor(np.log2(np.maximum(n, 1))).astype(np.int64), *SKETCH)
     base = np.concatenate(([0], np.cumsum(bits)))
     row = np.repeat(np.arange(len(n)), n)
     count = np.bincount(base[row] + (values & (bits[row] - 1).astype(np.uint64)).astype(np.int64), minlength=base[-1])
@@ -375,6 +376,17 @@ def verified(pairs: DataFrame, info: DataFrame, texts: DataFrame, size: int, num
     return rows.mapInArrow(run, "member long, leader long")
 
 
+def sketched(rows: DataFrame, size: int) -> DataFrame:
+    """cls and a fine sketch of each text; rows: cls, text."""
+
+    def run(batches):
+        for part in tk.slices(batches):
+            values, bounds = shingle_sets(*tk.flat(part.column(1)), size)
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sketches(values, bounds, FINE), pa.binary())], ["cls", "sketch"])
+
+    return rows.select("cls", "text").mapInArrow(run, "cls long, sketch binary")
+
+
 def nearest_of(pairs: DataFrame) -> DataFrame:
     """Each member with its nearest leader; pairs: member, leader, far."""
     return pairs.groupBy("member").agg(F.min_by("leader", F.struct("far", "leader")).alias("leader")).select("member", "leader")
@@ -418,7 +430,7 @@ def join(docs: DataFrame, size: int = 3, num: int = 90, den: int = 100) -> DataF
     led = met.filter("leader is not null").select(F.col("cls").alias("member"), "leader").distinct()
     pairs = tk.staged(nearest_of(close(led, info, num, den)))
     texts = tk.staged(tk.parted(docs.select(F.col("doc_id").alias("cls"), "text", F.xxhash64("text").alias("h")), "cls", info.select("cls"))[1])
-    tried, links, comps, last = pairs, None, None, False
+    tried, links, comps, last, sharp = pairs, None, None, False, info
     for round_ in range(NEAREST_ROUNDS + 2):
         found = tk.staged(verified(pairs, info, texts, size, num, den).distinct())
         fresh = not found.isEmpty()
@@ -428,10 +440,13 @@ def join(docs: DataFrame, size: int = 3, num: int = 90, den: int = 100) -> DataF
         if last:
             break
         last = round_ == NEAREST_ROUNDS or (round_ > 0 and not fresh)
-        across = open_tiles(met, comps, info).mapInArrow(_crossing(num, den, not last), "member long, leader long, far long")
+        across = open_tiles(met, comps, sharp).mapInArrow(_crossing(num, den, not last), "member long, leader long, far long")
         across = tk.staged(across.distinct() if last else nearest_of(across))
         if not last:  # who meets nobody of another component now never will
-            met = tk.staged(regrouped(met.join(across.select(F.col("member").alias("cls")), "cls", "left_semi")))
+            alive = across.select(F.col("member").alias("cls"))
+            met = tk.staged(regrouped(met.join(alive, "cls", "left_semi")))
+            if not round_:
+                sharp = tk.staged(sketched(tk.parted(texts, "cls", alive)[1].join(info.select("cls", "h"), ["cls", "h"]), size).dropDuplicates(["cls"]))
         pairs = tk.staged(across.select(F.greatest("member", "leader").alias("member"), F.least("member", "leader").alias("leader")).distinct().join(tried, ["member", "leader"], "left_anti"))
         tried = tried.unionByName(pairs)
     tk.discard(written, texts)  # all that follows reads written tables only
