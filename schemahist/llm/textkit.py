@@ -8,6 +8,7 @@ than that is one buffer of its own.
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -20,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 # freed buffers go back to the system: idle Python workers stay small
 pa.set_memory_pool(pa.system_memory_pool())
 
-CHUNK = 1 << 20
+CHUNK = 1 << 19
 _BASE = 0x9E3779B97F4A7C15 | 1
 _WORD_BASE = 0xD6E8FEB86659FD93 | 1
 
@@ -140,10 +141,14 @@ class Words:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A fresh folder under the session's checkpoint folder, which is set to a temporary one only where there is none."""
+    """A fresh folder under the session's checkpoint folder; a temporary one is set only where there is none and all runs
+    on one machine. On a cluster a session without spark.checkpoint.dir is an error: no folder would be shared."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        where = spark.conf.get("spark.checkpoint.dir", None)
+        if not where and not re.match(r"local($|\[)", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(where or tempfile.mkdtemp(prefix="checkpoints-"))
     return f"{sc.getCheckpointDir()}/{uuid.uuid4().hex}"
 
 
@@ -166,14 +171,16 @@ def discard(*tables: DataFrame) -> None:
 
 #: Rows of one Arrow batch: bounds what a Python worker and its executor hold of long texts at once.
 BATCH_ROWS = 4000
+#: Bytes of one Arrow batch on its way to a worker, a single longer row excepted.
+BATCH_BYTES = 4 << 20
 
 
 def bounded_batches(spark: SparkSession) -> None:
-    """Arrow batches of at most BATCH_ROWS rows from here on, where the session allows more."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    now = int(spark.conf.get(name))
-    if now <= 0 or now > BATCH_ROWS:
-        spark.conf.set(name, str(BATCH_ROWS))
+    """Arrow batches of at most BATCH_ROWS rows and BATCH_BYTES bytes from here on, where the session allows more."""
+    for name, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS), ("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)):
+        now = spark.conf.get(name).rstrip("b")
+        if not now.isdigit() or not 0 < int(now) <= most:
+            spark.conf.set(name, str(most))
 
 
 def sequential_columns(df: DataFrame, need: dict[str, str]) -> DataFrame:
