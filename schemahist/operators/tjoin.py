@@ -142,10 +142,19 @@ def plan_pairs(left: list[Lifetime], right: list[Lifetime], mode: str = "aligned
 
     monotonic: in order of lifetime the partners never step back, so their number grows with n + m.
     """
-    every = [(i, j) for i in range(len(left)) for j in range(len(right))]
+    possible = len(left) * len(right)
     if mode == "allpairs":
-        return PairPlan(tuple(every), len(left) < 2 or len(right) < 2, len(every))
-    kept = [(i, j) for i, j in every if left[i].start < right[j].end and right[j].start < left[i].end]
+        return PairPlan(tuple((i, j) for i in range(len(left)) for j in range(len(right))), len(left) < 2 or len(right) < 2, possible)
+    # one sweep over both sides by start: each table meets those of the other side that are still open
+    kept: list[tuple[int, int]] = []
+    open_: tuple[list[int], list[int]] = ([], [])
+    for start, side, k in sorted([(x.start, 0, i) for i, x in enumerate(left)] + [(x.start, 1, j) for j, x in enumerate(right)]):
+        other, lives = 1 - side, (left, right)
+        open_[other][:] = [x for x in open_[other] if lives[other][x].end > start]
+        if lives[side][k].end > start:
+            kept += [(k, x) if side == 0 else (x, k) for x in open_[other]]
+            open_[side].append(k)
+    kept.sort()
     order_l = {i: k for k, i in enumerate(sorted(range(len(left)), key=lambda i: (left[i].start, left[i].end)))}
     order_r = {j: k for k, j in enumerate(sorted(range(len(right)), key=lambda j: (right[j].start, right[j].end)))}
     walk = sorted((order_l[i], order_r[j]) for i, j in kept)
@@ -154,7 +163,7 @@ def plan_pairs(left: list[Lifetime], right: list[Lifetime], mode: str = "aligned
         reach.setdefault(i, []).append(j)
     rows = [reach[i] for i in sorted(reach)]
     monotonic = all(min(b) >= min(a) and max(b) >= max(a) for a, b in zip(rows, rows[1:]))
-    return PairPlan(tuple(kept), monotonic, len(every))
+    return PairPlan(tuple(kept), monotonic, possible)
 
 
 def tips_aligned(left: list[DataFrame], right: list[DataFrame], on: list[str], plan: PairPlan | None = None, flag_rule: str = "end_aware", final: bool = True) -> DataFrame:

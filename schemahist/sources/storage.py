@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -9,10 +10,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A fresh folder under the session's checkpoint folder; a temporary one is set only where there is none (tests)."""
+    """A fresh folder under the session's checkpoint folder; a temporary one is set only where there is none and all runs
+    on one machine (tests). On a cluster a session without spark.checkpoint.dir is an error: no folder would be shared."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        where = spark.conf.get("spark.checkpoint.dir", None)
+        if not where and not re.match(r"local($|\[)", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(where or tempfile.mkdtemp(prefix="checkpoints-"))
     return f"{sc.getCheckpointDir()}/{uuid.uuid4().hex}"
 
 
@@ -25,3 +30,11 @@ def staged(df: DataFrame) -> DataFrame:
 def table(spark: SparkSession, folder: str, name: str, fmt: str = "parquet") -> DataFrame:
     """A given table; csv, json, orc and xml copies are read by the same name."""
     return spark.read.format(fmt).load(f"{folder}/{name}.{fmt}")
+
+
+def newest(spark: SparkSession, root: str, name: str) -> int:
+    """The largest number n for which the folder name=n under root has been written to its end; -1 without any."""
+    top = spark._jvm.org.apache.hadoop.fs.Path(root)
+    files = top.getFileSystem(spark._jsc.hadoopConfiguration())
+    done = files.globStatus(spark._jvm.org.apache.hadoop.fs.Path(top, f"{name}=*/_SUCCESS")) or []
+    return max((int(x.getPath().getParent().getName().split("=")[1]) for x in done), default=-1)

@@ -21,46 +21,69 @@ def log_stream(spark: SparkSession, folder: str, name: str = "events") -> DataFr
 
 
 class LedgerSink:
-    """foreachBatch target: each batch of changes brings the ledger up to date under a folder of its own.
+    """foreachBatch target: each batch of changes brings the ledger up to date.
 
-    A batch that is replayed writes the same folder again from the same predecessor, so ingestion is idempotent by batch id.
-    Only the newest state is read; live rows alone are rewritten where the store separates them.
+    rows: keys, the value, at, and where the stream has control records a boolean step: a record with step set carries no
+    change, it seals the live rows at its time, the first moment of a new schema version. A batch writes the live rows and
+    those that it closed, in folders of their own; closed rows are never read or written again. A batch that is replayed
+    writes the same folder from the same predecessor, so ingestion is idempotent by batch id. The newest state is looked up
+    under root, so a sink made anew after a restart goes on where the last one stopped; the query's own progress lies there too.
     """
 
-    def __init__(self, spark: SparkSession, keys: list[str], value: str, value_type: str):
-        self.spark, self.keys, self.root = spark, keys, storage.shared_dir(spark)
+    def __init__(self, spark: SparkSession, keys: list[str], value: str, value_type: str, root: str | None = None):
+        self.spark, self.keys, self.root = spark, keys, root or storage.shared_dir(spark)
         kinds = ", ".join(f"{k} long" for k in keys)
         self.schema = f"{kinds}, value {value_type}, sys_from timestamp_ntz, sys_to timestamp_ntz, chain_from timestamp_ntz, chain_end boolean"
-        self.value, self.last = value, -1
+        self.value, self.last = value, storage.newest(spark, self.root, "batch")
+
+    def _stored(self) -> DataFrame:
+        return self.spark.read.schema(f"{self.schema}, batch int, open boolean").parquet(self.root)
 
     def state(self, batch: int) -> DataFrame:
-        return self.spark.read.schema(self.schema).parquet(f"{self.root}/state={batch}") if batch >= 0 else self.spark.createDataFrame([], self.schema)
+        """The live rows after a batch."""
+        if batch < 0:
+            return self.spark.createDataFrame([], self.schema)
+        return self._stored().filter((F.col("batch") == batch) & F.col("open")).drop("batch", "open")
 
     def __call__(self, rows: DataFrame, batch: int) -> None:
-        changes = rows.select(*self.keys, F.col(self.value).alias("value"), F.col("at"), F.lit(False).alias("deleted"))
-        before = self.state(batch - 1 if self.last >= 0 else -1)
-        chain.apply(before, changes, self.keys).write.mode("overwrite").parquet(f"{self.root}/state={batch}")
+        is_step = F.col("step") if "step" in rows.columns else F.lit(False)
+        changes = rows.filter(~is_step).select(*self.keys, F.col(self.value).alias("value"), "at", F.lit(False).alias("deleted"))
+        steps = [r["at"] for r in rows.filter(is_step).select("at").distinct().orderBy("at").collect()]  # one for each schema version
+        now, low = self.state(batch - 1), None
+        for moment in [*steps, None]:
+            part = changes if low is None else changes.filter(F.col("at") > F.lit(low))
+            now = chain.apply(now, part if moment is None else part.filter(F.col("at") <= F.lit(moment)), self.keys)
+            if moment is not None:
+                now, low = storage.staged(chain.cut(now, str(moment))), moment
+        now.withColumn("open", F.col("sys_to") == iv.open_end()).write.mode("overwrite").partitionBy("open").parquet(f"{self.root}/batch={batch}")
         self.last = batch
 
     def ledger(self) -> DataFrame:
-        return self.state(self.last)
+        if self.last < 0:
+            return self.state(-1)
+        return self._stored().filter((F.col("batch") <= self.last) & (~F.col("open") | (F.col("batch") == self.last))).drop("batch", "open")
 
 
 def ingest(stream: DataFrame, sink: Callable[[DataFrame, int], None]) -> None:
-    """All that the stream has now, through the sink."""
-    where = storage.shared_dir(stream.sparkSession)
+    """All that the stream has now, through the sink; its progress is kept beside the sink's state where that has a root."""
+    root = getattr(sink, "root", None)
+    where = f"{root}/_progress" if root else storage.shared_dir(stream.sparkSession)
     stream.writeStream.foreachBatch(sink).option("checkpointLocation", where).trigger(availableNow=True).start().awaitTermination()
 
 
-def to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """All that the stream gives now, as a table; modes other than append keep the last full answer."""
+def to_table(stream: DataFrame, mode: str = "append", report: dict | None = None) -> DataFrame:
+    """All that the stream gives now, as a table; modes other than append keep the last full answer. report gets the number
+    of rows that came too late for the watermark, as late."""
     spark, path = stream.sparkSession, storage.shared_dir(stream.sparkSession)
     schema = stream.schema
 
     def write(rows: DataFrame, _: int) -> None:
         rows.write.mode("append" if mode == "append" else "overwrite").parquet(path)
 
-    stream.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", storage.shared_dir(spark)).trigger(availableNow=True).start().awaitTermination()
+    query = stream.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", storage.shared_dir(spark)).trigger(availableNow=True).start()
+    query.awaitTermination()
+    if report is not None:
+        report["late"] = sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
     return spark.read.schema(schema).parquet(path)
 
 
@@ -69,10 +92,10 @@ CLOSED = "key long, value string, sys_from timestamp, sys_to timestamp, chain_fr
 
 def closed_pieces(changes: DataFrame) -> DataFrame:
     """Stateful chaining per key: the state is the value in force and its start; a change to another value emits the
-    closed piece. changes: key, value, at (a stream in commit order inside each batch)."""
+    closed piece. changes: key, value, at; equal times follow each other by value."""
 
     def step(key, batches: Iterator[pd.DataFrame], state: GroupState):
-        rows = pd.concat(list(batches)).sort_values("at")
+        rows = pd.concat(list(batches)).sort_values(["at", "value"], kind="stable")
         value, start = state.get if state.exists else (None, None)
         out = []
         for v, at in zip(rows["value"], rows["at"]):

@@ -30,14 +30,14 @@ def run(df: DataFrame) -> None:
 
 
 def timed(make: Callable[[], DataFrame], runs: int = 5, cold: bool = True) -> Timing:
-    """Mean and deviation of whole runs. cold clears Spark's cache; the operating system's page cache stays."""
+    """Mean and deviation of whole runs, rewriting and planning included. cold clears Spark's cache before each run; the
+    operating system's page cache stays."""
     found = []
     for _ in range(runs):
-        df = make()
-        if cold:
-            df.sparkSession.catalog.clearCache()
+        if cold and (spark := SparkSession.getActiveSession()):
+            spark.catalog.clearCache()
         began = time.perf_counter()
-        run(df)
+        run(make())
         found.append(time.perf_counter() - began)
     return Timing(statistics.fmean(found), statistics.stdev(found) if runs > 1 else 0.0, tuple(found))
 
