@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from schemahist.llm import packing, toxicity
+from schemahist.llm import toxicity
 from schemahist.llm import textkit as tk
 
 PLAIN = re.compile(r"[^\x20\x09-\x0D]+")
@@ -142,9 +142,10 @@ def test_personal_data_is_replaced_alike(stages):
 
 
 def test_pieces_hold_every_token_once(stages):
+    from schemahist import _tokenizer_assets
     from tokenizers import Tokenizer
 
-    tok = Tokenizer.from_file(packing.vocabulary_path())
+    tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     ids = defaultdict(list)
     for i, t in texts(stages[4]):
         ids[i].append([*tok.encode(t or "", add_special_tokens=False).ids, 0])
