@@ -1,4 +1,9 @@
-"""The corpus pipeline: STAGES in order, each from documents to documents, the last to packed pieces."""
+"""The corpus pipeline: STAGES in order, each from documents to documents, the last to packed pieces.
+
+Defined cases, in every stage: null and empty texts are documents of no words, which no stage rejects; rows without doc_id
+stay and are judged by their own text, but are never near copies; rows that repeat a doc_id share the fate that the near
+copies' components give that id; empty tables give empty tables; columns other than those of documents go.
+"""
 
 from __future__ import annotations
 
@@ -54,7 +59,7 @@ STAGES = [
     ("personal data", replace_personal_data),
     ("packing", pack_sequences),
 ]
-#: training and tokenisation are beyond SQL; tests hold each stage against a brute-force version
+#: training and tokenisation are beyond SQL; tests/llm/test_pipeline.py holds each stage against a brute-force version
 ORACLE_SQL = None
 
 
