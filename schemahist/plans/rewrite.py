@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -235,23 +235,27 @@ def materialized(query: ir.Query, archive, upto: int | None = None) -> DataFrame
             if query.table in db and db[query.table].get(c) is not None:
                 found[c].append(db[query.table][c].select("key", "value", "sys_from", "sys_to"))
     whole = {c: coalesce.scan(coalesce.united(x), ["key", "value"]) for c, x in found.items()}
+    return given(query, history, whole).to_df(archive)
+
+
+@dataclass(frozen=True)
+class GivenPlan(Plan):
+    """A plan over columns whose coalesced histories are already there."""
+
+    whole: dict = field(default_factory=dict)
+
+    def column(self, archive, name: str) -> DataFrame:
+        rows, time = self.whole[name], self.query.time
+        if time.kind != "history":
+            rows = rows.filter(ir.to_column(time.predicate()))
+        if time.kind == "window" and self.options.clip:
+            start, end = iv.clipped(iv.at(time.start), iv.at(time.end))
+            rows = rows.select("key", "value", start.alias("sys_from"), end.alias("sys_to"))
+        for c, test in self.query.where:
+            if c in (name, st.KEY):
+                rows = rows.filter(ir.to_column(_of_key(test) if c == st.KEY else test))
+        return rows
 
-    class Whole:
-        """The migrated history in the place of an archive with a single version."""
-
-        def column(self, name):
-            rows = whole[name]
-            if query.time.kind != "history":
-                rows = rows.filter(ir.to_column(query.time.predicate()))
-            if query.time.kind == "window":
-                start, end = iv.clipped(iv.at(query.time.start), iv.at(query.time.end))
-                rows = rows.select("key", "value", start.alias("sys_from"), end.alias("sys_to"))
-            for c, test in query.where:
-                if c == name:
-                    rows = rows.filter(ir.to_column(test))
-            return rows
 
-    shown = Plan(query, Options(), tuple(ColumnPlan(c, ()) for c in columns), "scan", history)
-    stub = Whole()
-    object.__setattr__(shown, "column", lambda _, name: stub.column(name))
-    return shown.to_df(archive)
+def given(query: ir.Query, history: History, whole: dict[str, DataFrame], options: Options | None = None) -> GivenPlan:
+    return GivenPlan(query, options or Options(), tuple(ColumnPlan(c, ()) for c in whole), "scan", history, whole)

@@ -28,15 +28,31 @@ def shred(document: DataFrame, column: str) -> DataFrame:
     return document.select("key", F.explode(column).alias("n")).select("key", F.col("n.v").alias("value"), F.col("n.ts").alias("sys_from"), F.col("n.te").alias("sys_to"))
 
 
-def multi(archive, tables: dict[int, tuple[str, tuple[str, ...]]]) -> DataFrame:
-    """Documents with a branch for each schema version: key, version, and the columns of its table as arrays."""
+def slot(column: str) -> str:
+    """The name of a column's array in a branch."""
+    return "key_ledger" if column == "@key" else column
+
+
+def _branches(archive, tables: list[tuple[int, str, tuple[str, ...]]], key: str | None = None) -> DataFrame:
     out = []
-    for version, (table, columns) in tables.items():
-        doc = publish(archive.logical(table, "@key", version), {c: archive.logical(table, c, version) for c in columns})
-        out.append(doc.select("key", F.struct(F.lit(version).alias("version"), F.lit(table).alias("relation"), F.to_json(F.struct(*columns)).alias("columns")).alias("branch")))
+    for version, table, columns in tables:
+        doc = publish(archive.logical(table, "@key", version), {slot(c): archive.logical(table, c, version) for c in columns})
+        branch = F.struct(F.lit(version).alias("version"), F.lit(table).alias("relation"), F.to_json(F.struct(*map(slot, columns))).alias("columns"))
+        out.append(doc.select(F.col("key").cast(key) if key else "key", branch.alias("branch")))
     return reduce(DataFrame.unionByName, out).groupBy("key").agg(F.array_sort(F.collect_list("branch")).alias("branches"))
 
 
+def multi(archive, tables: dict[int, tuple[str, tuple[str, ...]]]) -> DataFrame:
+    """Documents with a branch for each schema version: key, version, and the columns of its table as arrays."""
+    return _branches(archive, [(version, *own) for version, own in tables.items()])
+
+
+def every_version(archive) -> DataFrame:
+    """The same with all tables and columns of all versions and their key ledgers; keys, which differ in type, are text."""
+    tables = [(v.id, t, ("@key", *columns)) for v in archive.history.versions for t, columns in v.tables.items()]
+    return _branches(archive, tables, "string")
+
+
 def to_text(document: DataFrame, fmt: str = "json") -> DataFrame:
     """key and the document as JSON or XML text."""
     render = {"json": F.to_json, "xml": F.to_xml}[fmt]

@@ -62,6 +62,11 @@ def parsed_xml(spark: SparkSession, folder: str) -> DataFrame:
     return docview.from_text(xml_documents(spark, folder), f"key long, ts timestamp_ntz, te timestamp_ntz, {nodes}", "xml")
 
 
+def multi_version(spark: SparkSession, folder: str) -> DataFrame:
+    """The multi-version document of all tables of the archive."""
+    return _stored(spark, folder, "multi_version", lambda: docview.every_version(fx.archive(spark, folder)))
+
+
 def range_by_scan(rows: DataFrame, column: str, start: str, end: str) -> DataFrame:
     """A column's history in a window from row versions: project, coalesce by scanning, keep what meets the window."""
     merged = coalesce.scan(rows.filter(F.col(column).isNotNull()).select("key", F.col(column).alias("value"), "sys_from", "sys_to"), ["key", "value"])

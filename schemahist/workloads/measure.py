@@ -11,7 +11,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from schemahist.plans import ir, rewrite
+from schemahist.plans import docrewrite, ir, rewrite
 from schemahist.plans import steps as st
 from schemahist.plans.catalog import History
 from schemahist.plans.mapping import Mapper
@@ -135,9 +135,25 @@ def rewrite_latency(history: History, compose: bool = True, distances: list[int]
     return out
 
 
+SHOWN = (1, 2, *BIG_STEPS, 50, 100, 170)
+
+
+def document_latency(history: History, distances: tuple[int, ...] = SHOWN) -> list[tuple[int, float]]:
+    """The same for rewriting on the document form, as text."""
+    head, out = history.head, []
+    for d in distances:
+        time_ = ir.TimeSpec("point", history.version(head - d).start)
+        began = time.perf_counter()
+        for table, columns in QUESTIONS:
+            docrewrite.texts(ir.Query(table, columns, head, time_), history)
+        out.append((d, 1000 * (time.perf_counter() - began) / len(QUESTIONS)))
+    return out
+
+
 def latency_table(spark: SparkSession) -> DataFrame:
-    """version distance, milliseconds with composed mappings and with step-by-step replay."""
+    """version distance, milliseconds with composed mappings, with step-by-step replay and on the document form."""
     h = long_chain()
     fast = dict(rewrite_latency(h))
-    slow = dict(rewrite_latency(h, compose=False, distances=[1, 2, *BIG_STEPS, 50, 100, 170]))
-    return spark.createDataFrame([(d, ms, slow.get(d)) for d, ms in fast.items()], "distance int, composed_ms double, replayed_ms double")
+    slow = dict(rewrite_latency(h, compose=False, distances=list(SHOWN)))
+    text = dict(document_latency(h))
+    return spark.createDataFrame([(d, ms, slow.get(d), text.get(d)) for d, ms in fast.items()], "distance int, composed_ms double, replayed_ms double, document_ms double")
