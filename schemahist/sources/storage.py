@@ -32,6 +32,13 @@ def table(spark: SparkSession, folder: str, name: str, fmt: str = "parquet") ->
     return spark.read.format(fmt).load(f"{folder}/{name}.{fmt}")
 
 
+def bucketed(df: DataFrame, name: str, keys: list[str], buckets: int, order: list[str] | None = None) -> DataFrame:
+    """The rows as a catalog table in sorted buckets of the keys: joins of such tables with as many buckets need no exchange."""
+    spread = df.repartition(buckets, *keys)  # one file for each bucket
+    spread.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*(order or keys)).option("path", shared_dir(df.sparkSession)).format("parquet").saveAsTable(name)
+    return df.sparkSession.table(name)
+
+
 def newest(spark: SparkSession, root: str, name: str) -> int:
     """The largest number n for which the folder name=n under root has been written to its end; -1 without any."""
     top = spark._jvm.org.apache.hadoop.fs.Path(root)

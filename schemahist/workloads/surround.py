@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from schemahist.functions import intervals as iv
-from schemahist.operators import chain, coalesce
+from schemahist.operators import chain, coalesce, tjoin
 from schemahist.operators import ledger as lg
 from schemahist.sources import datasource, storage
 from schemahist.streaming import ingest
@@ -244,11 +246,36 @@ def data_source(spark, sf):
     return rows.select("key", "value", "sys_from", "sys_to")
 
 
+def bucketed_join(spark, sf, buckets: int = 8):
+    """Two ledgers of the accounts, each in a bucketed table of its own, joined while both hold."""
+    t, run = fx.Truth(spark, sf), uuid.uuid4().hex
+    sides = {n: storage.bucketed(x, f"{n}_{run}", ["key"], buckets, ["key", "sys_from"]) for n, x in (("title", t.title), ("dept", t.dept))}
+    left, right = sides["title"].withColumnRenamed("value", "title"), sides["dept"].withColumnRenamed("value", "deptno")
+    return tjoin.overlap(left, right, ["key"]).select("key", "title", "deptno", "sys_from", "sys_to")
+
+
+def _format(fmt: str):
+    """A table written in another format and read again by its schema."""
+
+    def run(spark, sf):
+        path, d = storage.shared_dir(spark), storage.table(spark, sf, "customer").select("c_custkey", "c_name", "c_nationkey")
+        out = d.write.format(fmt).option("header", "true").option("rowTag", "row")
+        out.save(f"{path}/customer.{fmt}")
+        back = spark.read.format(fmt).schema(d.schema).option("header", "true").option("rowTag", "row").load(f"{path}/customer.{fmt}")
+        return back.select("c_custkey", "c_name", "c_nationkey")
+
+    return run
+
+
+FORMATS = ("csv", "json", "orc", "xml")
+
+
 def _scan_tests(pages: DataFrame, benchmark: DataFrame) -> DataFrame:
     return pages.select(F.lit("pages").alias("source"), F.length("html").alias("n")).unionByName(benchmark.select(F.lit("benchmark").alias("source"), F.length("text").alias("n"))).groupBy("source").agg(F.count(F.lit(1)).alias("rows"), F.sum("n").alias("chars"))
 
 
 QUERIES = {
+    "op_bucketed_join": bucketed_join, **{f"op_format_{fmt}": _format(fmt) for fmt in FORMATS},
     "op_filter_project": _on("orders", lambda o: o.filter("o_totalprice > 200000 and o_orderstatus <> 'F'").select("o_orderkey", _cents("o_totalprice").alias("cents"))),
     "op_like_in_between": _on("part", lambda p: p.filter(F.col("p_brand").isin("Brand#11", "Brand#12", "Brand#13") & F.col("p_size").between(5, 25) & ~F.col("p_name").like("%zzz%")).select("p_partkey", "p_brand", "p_size")),
     "op_case_null": _on("orders", _case_null),
@@ -288,6 +315,8 @@ _USERS = _UL + "\nselect key, value, sys_from, sys_to from l"
 _OC = "(partition by o_custkey order by o_orderdate, o_orderkey)"
 
 ORACLES = {
+    **dict.fromkeys([f"op_format_{fmt}" for fmt in FORMATS], "select c_custkey, c_name, c_nationkey from customer"),
+    "op_bucketed_join": ask("select d.acct as key, t.value as title, d.value as deptno, greatest(d.sys_from, t.sys_from) as sys_from, least(d.sys_to, t.sys_to) as sys_to from dept d join title t on d.acct = t.acct and d.sys_from < t.sys_to and t.sys_from < d.sys_to"),
     "op_filter_project": f"select o_orderkey, {_c('o_totalprice')} as cents from orders where o_totalprice > 200000 and o_orderstatus <> 'F'",
     "op_like_in_between": "select p_partkey, p_brand, p_size from part where p_brand in ('Brand#11', 'Brand#12', 'Brand#13') and p_size between 5 and 25 and p_name not like '%zzz%'",
     "op_case_null": "select o_orderkey, case when o_totalprice > 300000 then 'large' when o_totalprice > 100000 then 'middle' else 'small' end as size, coalesce(nullif(o_orderstatus, 'O'), 'open') as status from orders",
