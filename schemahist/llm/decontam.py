@@ -11,17 +11,24 @@ repeated items count once by id; repeated documents are judged one by one; an em
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Callable
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from schemahist.llm import textkit as tk
 
-#: Bytes of item text in one pass over the documents; a larger benchmark takes several passes.
-BLOCK_BYTES = 16 << 20
+#: Bytes of item text, about, in one pass over the documents; a larger benchmark takes several passes, one after the other,
+#: so that neither the driver nor a worker ever holds more of it.
+BLOCK_BYTES = 4 << 20
 #: names that the operator gives itself; a column to keep that has one of them is left out
 OWN = ("doc_id", "text", "n_words", "n_hit", "runs", "items", "rejected", "clean_text")
+RUNS = pa.list_(pa.struct([("s", pa.int64()), ("e", pa.int64())]))
 OUT = "doc_id long, n_words long, runs array<struct<s: long, e: long>>, items array<string>"
 
 
@@ -141,11 +148,22 @@ class Matcher:
                         yield i, i + n, owners
 
 
-def _blocks(items: DataFrame) -> list[list[tuple[str, bytes]]]:
+_last: list = []
+
+
+def _matcher(name: str, items, window: int) -> Matcher:
+    """The block's matcher, built once in each worker and kept until the worker meets another block."""
+    if not _last or _last[0] != (name, window):
+        _last[:] = [(name, window), Matcher(items, window)]
+    return _last[1]
+
+
+def _blocks(items: DataFrame) -> tuple[int, Callable[[int], list[tuple[str, bytes]]]]:
+    """How many blocks the items make, and what gives the items of one."""
     items = items.filter("item_id is not null and text is not null")
     n = max(1, -(-tk.total_bytes(items) // BLOCK_BYTES))
-    part = F.pmod(F.xxhash64("item_id"), F.lit(n))
-    return [[(r[0], r[1].encode()) for r in items.filter(part == k).collect()] for k in range(n)]
+    part = F.pmod(F.xxhash64("item_id", "text"), F.lit(n))
+    return n, lambda k: [(r[0], r[1].encode()) for r in items.filter(part == k).collect()]
 
 
 def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -159,17 +177,19 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
     keep = tuple(c for c in keep if c not in OWN)
     docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"), *[docs[c].alias(f"_k{i}") for i, c in enumerate(keep)])
     kept = [f"_k{i}" for i in range(len(keep))]
-    blocks = _blocks(tk.sequential_columns(benchmark, {"item_id": "string", "text": "string"}))
-    cut_here = with_text and len(blocks) == 1
-    if len(blocks) > 1:
+    n_blocks, block = _blocks(tk.sequential_columns(benchmark, {"item_id": "string", "text": "string"}))
+    cut_here = with_text and n_blocks == 1
+    if n_blocks > 1:
         docs = tk.staged(docs.withColumn("_row", F.monotonically_increasing_id()))
     # with several blocks the documents are joined once more at the end, and bring id and further columns then
-    kept_here = kept if len(blocks) == 1 else []
+    kept_here = kept if n_blocks == 1 else []
     schema = OUT + (", clean_text string" if cut_here else "") + "".join(f", {c} {docs.schema[c].dataType.simpleString()}" for c in kept_here)
 
     def scan(items):
+        name = uuid.uuid4().hex
+
         def run(batches):
-            matcher = Matcher(items, window)
+            matcher = _matcher(name, items, window)
             for part in tk.slices(batches):
                 buf, off = tk.flat(part.column(1))
                 words = tk.Words(tk.LOWER[buf], off, tk.ALNUM_WORD)
@@ -182,7 +202,7 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
                 for d, own in runs.items():
                     runs[d] = _union(own)
                 n = part.num_rows
-                columns = [part.column(0), pa.array(np.diff(words.row), pa.int64()), pa.array([[{"s": s, "e": e} for s, e in runs.get(i, ())] for i in range(n)], pa.list_(pa.struct([("s", pa.int64()), ("e", pa.int64())]))), pa.array([sorted(names.get(i, ())) for i in range(n)], pa.list_(pa.string()))]
+                columns = [part.column(0), pa.array(np.diff(words.row), pa.int64()), pa.array([[{"s": s, "e": e} for s, e in runs.get(i, ())] for i in range(n)], RUNS), pa.array([sorted(names.get(i, ())) for i in range(n)], pa.list_(pa.string()))]
                 if cut_here:
                     texts = part.column(1).to_pylist()
                     for d, own in runs.items():
@@ -198,19 +218,27 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, with_text: boo
 
         return run
 
-    if len(blocks) == 1:
-        return docs.mapInArrow(scan(blocks[0]), schema).withColumnsRenamed(dict(zip(kept, keep)))
+    if n_blocks == 1:
+        return docs.mapInArrow(scan(block(0)), schema).withColumnsRenamed(dict(zip(kept, keep)))
     numbered = docs.select(F.col("_row").alias("doc_id"), "text")
-    parts = [numbered.mapInArrow(scan(items), schema) for items in blocks]
-    rows = parts[0]
-    for x in parts[1:]:
-        rows = rows.unionByName(x)
-    merged = rows.withColumnRenamed("doc_id", "_row").groupBy("_row").agg(F.max("n_words").alias("n_words"), F.array_sort(F.flatten(F.collect_list("runs"))).alias("runs"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
-    merged = merged.withColumn("runs", F.udf(lambda rs: _union([(r["s"], r["e"]) for r in rs]), "array<struct<s: long, e: long>>")("runs"))
-    whole = docs.join(merged, "_row")
-    if with_text:
-        whole = whole.withColumn("clean_text", F.udf(_cut_text, "string")("text", "runs"))
-    return whole.select("doc_id", "n_words", "runs", "items", *["clean_text"] * with_text, *kept).withColumnsRenamed(dict(zip(kept, keep)))
+    # each pass is written before the next block is fetched
+    parts = [tk.staged(numbered.mapInArrow(scan(block(k)), schema).withColumnRenamed("doc_id", "_row")) for k in range(n_blocks)]
+    every = reduce(DataFrame.unionByName, [x.filter(F.size("runs") > 0).drop("n_words") for x in parts])
+    hit = every.groupBy("_row").agg(F.array_sort(F.flatten(F.collect_list("runs"))).alias("runs"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
+    whole = docs.join(parts[0].select("_row", "n_words"), "_row").join(hit, "_row", "left")
+    out = whole.select("doc_id", "n_words", "runs", "items", *(["text"] if with_text else []), *kept)
+
+    def merge(batches):
+        for batch in batches:
+            runs = [_union([(r["s"], r["e"]) for r in rs or ()]) for rs in batch.column(2).to_pylist()]
+            columns = {n: batch.column(i) for i, n in enumerate(batch.schema.names)}
+            columns["runs"] = pa.array([[{"s": s, "e": e} for s, e in rs] for rs in runs], RUNS)
+            columns["items"] = pc.if_else(pc.is_valid(batch.column(3)), batch.column(3), pa.array([[]] * batch.num_rows, pa.list_(pa.string())))
+            if with_text:
+                columns["text"] = pa.array([_cut_text(t, rs) for t, rs in zip(batch.column(4).to_pylist(), runs)], pa.string())
+            yield pa.RecordBatch.from_arrays(list(columns.values()), list(columns))
+
+    return out.mapInArrow(merge, out.schema).withColumnsRenamed({"text": "clean_text", **dict(zip(kept, keep))})
 
 
 def _union(runs) -> list[tuple[int, int]]:
@@ -229,9 +257,9 @@ def _cut_text(text, runs):
         return text
     raw = np.frombuffer(text.encode(), np.uint8)
     words, at, out = tk.Words(tk.LOWER[raw], np.array([0, len(raw)]), tk.ALNUM_WORD), 0, []
-    for r in runs:
-        out.append(raw[at : words.start[r["s"]]].tobytes())
-        at = int(words.end[r["e"] - 1])
+    for s, e in runs:
+        out.append(raw[at : words.start[s]].tobytes())
+        at = int(words.end[e - 1])
     return b"".join([*out, raw[at:].tobytes()]).decode()
 
 
