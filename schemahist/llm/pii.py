@@ -28,7 +28,9 @@ results; an empty table stays empty.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+import warnings
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from schemahist.llm import textkit as tk
@@ -193,8 +195,23 @@ def replaced(text: Column, entities: Column, attempts: Column | None, key: str)
     return F.when(F.size(entities) == 0, text).otherwise(F.array_join(F.zip_with(between, given, lambda b, g: F.concat(b, F.coalesce(g, F.lit("")))), ""))
 
 
-def pseudonymise(docs: DataFrame, key: str = "surrogate-key-1", keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, text with surrogates, n_entities long, changed boolean, and the columns of keep (other than these), of every row."""
+#: the session's setting that holds the key, and a public key for demonstrations, which protects nobody
+KEY_SETTING, DEMO_KEY = "spark.surrogate.key", "surrogate-key-1"
+
+
+def key_of(spark: SparkSession) -> str:
+    """The session's key; without one the public key, with a warning."""
+    key = spark.conf.get(KEY_SETTING, None)
+    if not key:
+        warnings.warn(f"{KEY_SETTING} is not set: surrogates follow from a public key, and anyone can compute them", stacklevel=3)
+    return key or DEMO_KEY
+
+
+def pseudonymise(docs: DataFrame, key: str | None = None, keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text with surrogates, n_entities long, changed boolean, and the columns of keep (other than these), of every row.
+
+    key: the secret; None takes the session's (key_of)."""
+    key = key or key_of(docs.sparkSession)
     keep = tuple(c for c in keep if c not in ("doc_id", "text", "n_entities", "changed"))
     docs = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].cast("string").alias("text"), *[docs[c].alias(f"_k{i}") for i, c in enumerate(keep)])
     again = resalted(entity_table(docs), key)

@@ -490,3 +490,15 @@ def test_filters_by_id(spark):
     df = spark.range(0, 2000).withColumnRenamed("id", "k").withColumn("v", F.col("k") * 2)
     ids = spark.range(0, 2000, 7).toDF("i")
     assert tk.without(df, "k", ids).count() == 2000 - 286 and tk.among(df, "k", ids).count() == 286
+
+
+def test_surrogates_follow_the_sessions_key(spark):
+    docs = spark.createDataFrame([(1, "mail ann.lee@example.org")], "doc_id long, text string")
+    with pytest.warns(UserWarning, match="public key"):
+        public = pii.pseudonymise(docs).first().text
+    spark.conf.set(pii.KEY_SETTING, "another key")
+    try:
+        own = pii.pseudonymise(docs).first().text
+    finally:
+        spark.conf.unset(pii.KEY_SETTING)
+    assert own != public and own == pii.pseudonymise(docs, "another key").first().text
