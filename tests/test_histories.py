@@ -133,3 +133,13 @@ def test_change_log_cases(spark):
     live = chain.init(lg.from_changes(log.filter("n < 2"), ["key"], "at", "v"))
     gone = spark.createDataFrame([(1, None, "2000-02-01", True)], "key long, value string, d string, deleted boolean").withColumn("at", F.col("d").cast("timestamp_ntz")).drop("d")
     assert [str(r.sys_to)[:10] for r in chain.apply(live, gone, ["key"]).collect()] == ["2000-02-01"]
+
+
+def test_equal_spans_do_not_move_islands(spark):
+    """Spans that occur several times, which the order of a scan leaves open, belong to one island, whatever comes first."""
+    rows = [(k, f"2000-01-{d:02}", f"2000-01-{d + 2:02}") for k in range(50) for d in (1, 9, 17) for _ in range(5)]
+    spans = spark.createDataFrame(rows, "key long, f string, t string").select("key", F.col("f").cast("timestamp_ntz").alias("sys_from"), F.col("t").cast("timestamp_ntz").alias("sys_to"))
+    for seed in range(3):
+        got = coalesce.scan(spans.repartition(8).orderBy(F.rand(seed)), ["key"])
+        assert same(got, spans.distinct()) and same(got, coalesce.naive(spans, ["key"]))
+    assert coalesce.scan(spans, ["key"], gap=F.expr("interval 20 days")).count() == 50
