@@ -7,7 +7,8 @@ max-pooled, and a logistic layer gives the score. One embedding channel starts a
 among the training rows. Because embedding and filters are linear, they are folded into one table of filter responses per
 bucket before scoring, so scoring is a lookup for each distinct word of a slice, a shifted sum and a maximum.
 
-Training takes at most MAX_TRAIN labelled rows (a documented bound, chosen by a hash of doc_id); scoring covers all rows.
+Training takes at most MAX_TRAIN labelled rows (a documented bound, chosen by a hash of doc_id), in one task; only the
+weights pass through the driver. Scoring covers all rows.
 Thresholds by language come from all labelled rows of a fold that is not trained on.
 Defined cases: null, empty and wordless texts get the score of all-zero pools; rows without label never train; when
 no row or only one class can be learnt from, the score is the smoothed share of label 1. Ties do not matter.
@@ -15,7 +16,7 @@ no row or only one class can be learnt from, the score is the smoothed share of
 
 from __future__ import annotations
 
-import copy
+import pickle
 
 import numpy as np
 import pyarrow as pa
@@ -43,7 +44,7 @@ class ConvText:
         self.kernels = [r.normal(0, 0.3, (w, DIM, FILTERS)).astype(np.float32) for w in WIDTHS]
         self.bias = [np.full(FILTERS, 0.0, np.float32) for _ in WIDTHS]
         self.out = np.zeros(FILTERS * len(WIDTHS), np.float32)
-        self.shift, self.constant = np.float32(0), None
+        self.shift, self.constant, self._folded = np.float32(0), None, None
 
     @staticmethod
     def buckets(words: tk.Words) -> np.ndarray:
@@ -68,6 +69,12 @@ class ConvText:
         """Responses of every filter part to every bucket, side by side."""
         return np.concatenate([self.emb @ k[j] for k in self.kernels for j in range(k.shape[0])], axis=1)
 
+    def folded(self) -> np.ndarray:
+        """The table, made once for each process that scores."""
+        if self._folded is None:
+            self._folded = self.table()
+        return self._folded
+
     def pools(self, table: np.ndarray, ids: np.ndarray, bounds: np.ndarray, where: bool = False):
         """Rectified maxima of each row's filters; with where, also the word at which each maximum starts (-1: none).
 
@@ -198,23 +205,31 @@ def fit(docs: DataFrame, labels: DataFrame, held_out=in_fold, most: int = MAX_TR
             ids = ConvText.buckets(words).astype("<u2")
             yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array([ids[a:b].tobytes() for a, b in zip(words.row, words.row[1:])], pa.binary())], ["doc_id", "toxic", "ids"])
 
-    found = sorted((r[0], r[1], bytes(r[2])) for r in rows.mapInArrow(encode, "doc_id long, toxic int, ids binary").collect())
+    def learn(batches):
+        found = sorted(x for b in batches for x in zip(*(c.to_pylist() for c in b.columns)))
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(_learnt(found))], pa.binary())], ["model"])
+
+    made = rows.mapInArrow(encode, "doc_id long, toxic int, ids binary").repartition(1).mapInArrow(learn, "model binary").collect()  # one row, some 2 MB
+    return pickle.loads(made[0][0]) if made else _learnt([])
+
+
+def _learnt(found: list[tuple[int, int, bytes]]) -> ConvText:
+    """The network of rows of doc_id, label and word buckets, in that order."""
     flat = np.frombuffer(b"".join(x[2] for x in found), "<u2").reshape(-1, len(PARTS))
     bounds = np.concatenate(([0], np.cumsum([len(x[2]) // (2 * len(PARTS)) for x in found]))).astype(np.int64)
     return ConvText().train(flat, bounds, np.array([x[1] for x in found], np.float32))
 
 
 class Prepared:
-    """A trained network on its way to the workers: its folded table is broadcast once (4 bytes for each of BUCKETS x 48)."""
+    """A trained network on its way to the workers: its weights are broadcast once (4 bytes for each of BUCKETS x DIM), and
+    each worker folds them into a table for itself."""
 
     def __init__(self, packed):
         self.packed = packed
 
 
 def prepared(model: ConvText, spark) -> Prepared:
-    table, small = model.table(), copy.copy(model)
-    small.emb = small.emb[:0]  # the table stands for it
-    return Prepared(spark.sparkContext.broadcast((small, table)))
+    return Prepared(spark.sparkContext.broadcast(model))
 
 
 def scored(docs: DataFrame, model: ConvText | Prepared, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -227,7 +242,8 @@ def scored(docs: DataFrame, model: ConvText | Prepared, keep: tuple[str, ...] =
     packed = (model if isinstance(model, Prepared) else prepared(model, docs.sparkSession)).packed
 
     def run(batches):
-        net, responses = packed.value
+        net = packed.value
+        responses = net.folded()
         for part in tk.slices(batches, limit=SLICE):
             buf, off = tk.flat(part.column(1))
             words = tk.Words(tk.LOWER[buf], off, tk.ALNUM_WORD)
@@ -287,7 +303,6 @@ def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, held_out, score, predicted, lang_threshold, toxic (score at or over its language's threshold) of every row."""
     model = fit(docs, labels, reserved)
     lang = docs["lang"].cast("string") if "lang" in docs.columns else F.lit(None).cast("string")
-    # thresholds need the table that scoring leaves of the model
     shared = prepared(model, docs.sparkSession)
     limits = language_thresholds(calibration_scores(docs, labels, shared), labels)
     rows = scored(docs.select(docs["doc_id"], docs["text"], lang.alias("lang")), shared, ("lang",))

@@ -462,6 +462,18 @@ def test_toxicity(spark):
     assert set(limits) <= {"*", "en", "de", ""} and all(0.3 <= x <= 0.95 for x in limits.values())
 
 
+def test_the_driver_does_not_train(spark, monkeypatch):
+    docs = spark.createDataFrame([(i, "vile words" if i % 3 else "kind words") for i in range(90)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 3 > 0)) for i in range(90)], "doc_id long, toxic int")
+
+    def refuse(*_):
+        raise AssertionError("trained on the driver")
+
+    monkeypatch.setattr(toxicity.ConvText, "train", refuse)
+    model = toxicity.fit(docs, labels)
+    assert model.constant is None and toxicity.scored(docs, model).count() == 90
+
+
 def test_one_class_of_labels(spark):
     docs = spark.createDataFrame([(1, "a"), (2, "b")], "doc_id long, text string")
     labels = spark.createDataFrame([(1, 0)], "doc_id long, toxic int")
