@@ -94,8 +94,9 @@ def test_second_example(spark):
     left, right = asked.second_example(spark)
     pieces = tjoin.tips_aligned(left, right, ["key"], asked.second_plan("aligned"), final=False)
     assert pieces.count() == 10
-    assert asked.w19(spark, "").count() == asked.w19(spark, "", how="allpairs").count() == 8
-    assert asked.w19(spark, "", rule="or").count() == 9
+    joined = lambda rule: tjoin.tips_aligned(left, right, ["key"], asked.second_plan("aligned"), rule)
+    assert joined("end_aware").count() == tjoin.tips_allpairs(left, right, ["key"]).count() == 8
+    assert joined("or").count() == 9
 
 
 def test_first_example_needs_coalescing(spark):
@@ -103,7 +104,7 @@ def test_first_example_needs_coalescing(spark):
     assert chain.check(rows, ["key"], [(1, "2001-01-01", "2002-01-01"), (2, "2002-01-01", iv.OPEN)]).isEmpty()
     year = iv.months_at_least(12, F.col("sys_from"), F.col("sys_to"))
     assert coalesce.none([rows]).filter((F.col("value") == "asst.") & year).isEmpty()
-    assert [r.key for r in asked.w18_one_year(spark, "").collect()] == [10003]
+    assert [r.key for r in coalesce.tips([rows]).filter((F.col("value") == "asst.") & year).collect()] == [10003]
 
 
 def test_allen_relations_are_exhaustive_and_exclusive(spark):
