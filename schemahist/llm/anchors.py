@@ -98,20 +98,22 @@ def batch(**columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c) for c in columns.values()], list(columns))
 
 
-def collected(done: DataFrame, docs: DataFrame) -> DataFrame:
-    """Every row of docs with its removed ranges: doc_id, text, runs array<struct<s, e>>; done: doc, s, e."""
-    runs = done.groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list(F.struct("s", "e")).alias("runs"))
+def collected(done: DataFrame, docs: DataFrame, *more: str) -> DataFrame:
+    """Every row of docs with its removed ranges: doc_id, text, runs array<struct<s, e>>; done: doc, s, e, and more columns for the struct."""
+    runs = done.groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list(F.struct("s", "e", *more)).alias("runs"))
     return docs.join(runs, "doc_id", "left")
 
 
-def run_arrays(column: pa.Array) -> list[np.ndarray]:
-    """Sorted disjoint runs of each row of a collected column, as arrays of two columns."""
+def run_arrays(column: pa.Array, chosen: np.ndarray | None = None) -> list[np.ndarray]:
+    """Sorted disjoint runs of each row of a collected column, as arrays of two columns; of the chosen ranges only, if given."""
     offsets = column.offsets.to_numpy() if len(column) else np.zeros(1, np.int32)
     flat = column.values
     s, e = (flat.field(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in (0, 1))
     lengths = np.where(column.is_valid().to_numpy(zero_copy_only=False), np.diff(offsets), 0) if len(column) else np.zeros(0, np.int64)
     row = np.repeat(np.arange(len(column)), lengths)
     pick = np.concatenate([np.arange(a, a + n) for a, n in zip(offsets, lengths)]).astype(np.int64) if len(row) else np.zeros(0, np.int64)
+    if chosen is not None:
+        row, pick = row[chosen[pick]], pick[chosen[pick]]
     a, b, r = merged(s[pick], e[pick], row)
     cut = np.searchsorted(r, np.arange(len(column) + 1))
     return [np.stack([a[i:j], b[i:j]], axis=1) for i, j in zip(cut, cut[1:])]

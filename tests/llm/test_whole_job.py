@@ -140,6 +140,48 @@ def test_suffix_dedup_in_pieces(spark, monkeypatch, piece, mode, width=60):
         assert (x.n_removed, x.kept_sha256) == (len(gone), hashlib.sha256(kept).hexdigest())
 
 
+@pytest.mark.parametrize("large", [4 << 20, 300])
+@pytest.mark.parametrize("piece", [2, 1 << 18])
+def test_repeats_shorter_than_the_removed_ones(spark, monkeypatch, large, piece, width=60, least=36):
+    """Bytes under repeated strings of either length, passages of many lengths inside texts and at their ends."""
+    monkeypatch.setattr(anchors, "PIECE", piece)
+    monkeypatch.setattr(suffixes, "LARGE", large)
+    monkeypatch.setattr(suffixes, "GRAM", 20)
+    r = random.Random(5)
+    word = lambda n: "".join(r.choice("abcdefghijkl") for _ in range(n))
+    texts = [None, "", word(30), word(200)]
+    for n in (30, 35, 36, 37, 45, 59, 60, 61, 80, 150):
+        passage, cut = word(n), word(7)
+        texts += [f"{word(50)}{passage}{word(40)}", f"{word(33)}{passage}", f"{passage}{word(9)}{passage[:-3]}", f"{word(20)}{passage}{cut}{word(30)}", f"{passage}{cut}"]
+    texts += [texts[4], "xy" * 50, "xyz" * 17, word(36)]
+    texts.append(texts[-1])
+    raw = [(t or "").encode() for t in texts]
+
+    def covered(size):
+        places = defaultdict(set)
+        for i, b in enumerate(raw):
+            for k in range(len(b) - size + 1):
+                places[b[k : k + size]].add((i, k))
+        return [{j for k in range(len(b) - size + 1) if len(places[b[k : k + size]]) > 1 for j in range(k, k + size)} for b in raw]
+
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    gone, twice = covered(width), covered(least)
+    got = sorted((x.doc_id, x.n_removed, x.n_repeated, x.kept_sha256) for x in suffixes.digest(docs, width, least).collect())
+    assert got == [(i, len(a), len(c), hashlib.sha256(bytes(x for j, x in enumerate(b) if j not in a)).hexdigest()) for i, (b, a, c) in enumerate(zip(raw, gone, twice))]
+
+
+def test_passages_of_51_words(spark):
+    """Passages of 51 words, shorter than the 400 bytes that are removed, show in n_repeated; documents without one do not."""
+    r = random.Random(6)
+    words = lambda n: " ".join("".join(r.choice("abcdefghij") for _ in range(r.randint(3, 7))) for _ in range(n))
+    passages = [words(51) for _ in range(8)]
+    assert all(256 <= len(p) < 398 for p in passages)
+    rows = [(i, f"{words(20 + i)} {passages[i % 8]} {words(30)}") for i in range(16)] + [(i, words(101 + i)) for i in range(16, 32)]
+    got = {x.doc_id: x for x in suffixes.digest(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert all(got[i].n_removed == 0 for i in got)
+    assert all(len(passages[i % 8]) <= got[i].n_repeated < len(passages[i % 8]) + 12 for i in range(16)) and all(got[i].n_repeated == 0 for i in range(16, 32))
+
+
 PHONES = ["+1 (415) 555-0199", "(415) 555-0199", "415-555-0199", "415.555.0199", "030 1234567", "(030) 1234567", "06 12 34 56 78", "0612345678", "+33 6 12 34 56 78", "+34 612 34 56 78", "+49 30 1234567", "+44 (0)20 7946 0958", "+4915112345678"]
 CARDS = ["4111111111111111", "4222222222222", "3782 822463 10005", "378282246310005", "3056-930902-5904", "6304 0000 0000 0000 000", "6304000000000000000"]
 SECRETS = ["Token: 0a1b2c3d4e5f6a7b", "PASSWORD = Abcdef0123456", "passwd:abcdefghij0123456789", 'token": "abcdefabcdef0123', 'token = "0123456789abcdef']
